@@ -1,12 +1,14 @@
 """Queries of the training-data operators by name, and SQL for those that SQL can express."""
 
-from nnfactor.llm import bpe, language, licenses, quality
+from nnfactor.llm import bpe, hmm, language, licenses, near_dedup, quality
 
 QUERIES = {
     "op2_license_scan": licenses.op2_license_scan,
     "op4_risk_controlled_quality": quality.op4_risk_controlled_quality,
+    "op6_hmm_score": hmm.op6_hmm_score,
     "op7_byte_bpe": bpe.op7_byte_bpe,
     "op8_rank_order_language": language.op8_rank_order_language,
+    "op9_lsh_forest_dedup": near_dedup.op9_lsh_forest_dedup,
 }
 
 ORACLE_SQL: dict[str, str] = {}

@@ -1,10 +1,11 @@
 """Queries of the training-data operators by name, and SQL for those that SQL can express."""
 
-from nnfactor.llm import bpe, hmm, language, licenses, mixing, near_dedup, quality, quotes, urls
+from nnfactor.llm import bpe, hmm, language, licenses, mixing, near_dedup, neighbours, quality, quotes, urls
 
 QUERIES = {
     "op1_quote_threads": quotes.op1_quote_threads,
     "op2_license_scan": licenses.op2_license_scan,
+    "op3_multiprobe_search": neighbours.op3_multiprobe_search,
     "op4_risk_controlled_quality": quality.op4_risk_controlled_quality,
     "op5_pareto_mix": mixing.op5_pareto_mix,
     "op6_hmm_score": hmm.op6_hmm_score,

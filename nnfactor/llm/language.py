@@ -25,6 +25,7 @@ from functools import cache
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 from nnfactor.llm.durable import crc32_mod, load
 from nnfactor.llm.text_arrays import slices
@@ -174,22 +175,28 @@ class Profiles:
         return self.langs[best], float(1 - distance[best] / (self.size * len(own)))
 
 
-def predict(docs: DataFrame, profiles: DataFrame, size: int = PROFILE) -> DataFrame:
-    """doc_id, lang_pred and score of each row; only the text is read for them."""
+def annotate(docs: DataFrame, profiles: DataFrame, size: int = PROFILE) -> DataFrame:
+    """All columns of docs, and lang_pred and score; only the text is read for them."""
     found = profiles.limit(MOST_LANGUAGES * size + 1).collect()
     if len(found) > MOST_LANGUAGES * size:
         raise ValueError("too many languages to hold their profiles in every task")
     known = Profiles([(r.lang, r.code, r["rank"]) for r in found], size)
-    names = ["doc_id", "lang_pred", "score"]
+    docs = docs.select(*(c for c in docs.columns if c not in ("lang_pred", "score")))
+    schema = StructType([*docs.schema.fields, StructField("lang_pred", StringType()), StructField("score", DoubleType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole):
-                grams = Grams(batch.column(1))
+                grams = Grams(batch.column(batch.schema.get_field_index("text")))
                 got = [known.judge(grams.of([r])) for r in range(batch.num_rows)]
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=names)
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*batch.schema.names, "lang_pred", "score"])
+
+    return docs.mapInArrow(run, schema)
 
-    return docs.selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
+
+def predict(docs: DataFrame, profiles: DataFrame, size: int = PROFILE) -> DataFrame:
+    """doc_id, lang_pred and score of each row."""
+    return annotate(docs.selectExpr("cast(doc_id as long) doc_id", "text"), profiles, size).drop("text")
 
 
 def held_out(docs: DataFrame):

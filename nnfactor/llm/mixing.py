@@ -26,7 +26,7 @@ targets are 0; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, Window as W, functions as F
 
 from nnfactor.llm.durable import checkpoint, load
 
@@ -44,9 +44,14 @@ def _by_source(rows: DataFrame, few: DataFrame, how: str = "inner") -> DataFrame
     return rows.alias("rows").join(F.broadcast(few) if small else few, F.expr("rows.source <=> few.s"), how)
 
 
+def _size(text: str) -> Column:
+    """Words of a text."""
+    return F.expr(rf"cast(coalesce(regexp_count({text}, r'[^\x20\x09-\x0D]+'), 0) as long)")
+
+
 def sized(docs: DataFrame) -> DataFrame:
     """doc_id, source and size (words) of each row."""
-    return docs.selectExpr("cast(doc_id as long) doc_id", "cast(source as string) source", r"cast(coalesce(regexp_count(text, r'[^\x20\x09-\x0D]+'), 0) as long) size")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), _size("text").alias("size"))
 
 
 def targets(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
@@ -65,31 +70,48 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3)) -> DataFrame
     return by.select("source", "source_size", F.least("cap", F.col("w") * level).alias("target"))
 
 
-def due(sizes: DataFrame, goal: DataFrame) -> DataFrame:
-    """Adds source_size, target, whole (certain copies) and p (probability of one more) to each row."""
-    g = F.when(F.col("size") < 64, 2.0).when(F.col("size") < 512, 3.0).otherwise(4.0)
+def rates(sizes: DataFrame, goal: DataFrame) -> DataFrame:
+    """s (source), source_size, target and rate: copies due for each unit of a document's length weight."""
+    g = _weight()
     parts = sizes.groupBy("source").agg(*(F.sum(F.when(g == w, F.col("size")).otherwise(0)).cast("double").alias(f"s{w}") for w in (2, 3, 4)))
-    # the longest classes reach MOST_COPIES first; rate = copies per unit of weight
+    # the longest classes reach MOST_COPIES first
     k, t = float(MOST_COPIES), F.col("target")
     safe = lambda x, y: F.when(y > 0, x / y).otherwise(0.0)
     r0 = safe(t, 2 * F.col("s2") + 3 * F.col("s3") + 4 * F.col("s4"))
     r1 = safe(t - k * F.col("s4"), 2 * F.col("s2") + 3 * F.col("s3"))
     r2 = safe(t - k * (F.col("s3") + F.col("s4")), 2 * F.col("s2"))
     rate = F.when(4 * r0 <= k, r0).when(3 * r1 <= k, F.greatest(r1, F.lit(k / 4))).otherwise(F.greatest(r2, F.lit(k / 3)))
-    goal = checkpoint(goal.alias("goal").join(parts.alias("parts"), F.expr("goal.source <=> parts.source")).select(F.col("goal.source").alias("s"), "source_size", "target", rate.alias("rate")))
-    rows = _by_source(sizes, goal).select("doc_id", "source", "size", "source_size", "target", F.least(F.lit(k), F.col("rate") * g).alias("copies"))
-    return rows.withColumn("whole", F.floor("copies")).withColumn("p", F.col("copies") - F.col("whole"))
+    return goal.alias("goal").join(parts.alias("parts"), F.expr("goal.source <=> parts.source")).select(F.col("goal.source").alias("s"), "source_size", "target", rate.alias("rate"))
+
+
+def _weight() -> Column:
+    """Weight of a document by its length class."""
+    return F.when(F.col("size") < 64, 2.0).when(F.col("size") < 512, 3.0).otherwise(4.0)
 
 
-def take(rows: DataFrame, seed: str = "mix") -> DataFrame:
-    """Adds taken copies to rows of due()."""
+def _due(rows: DataFrame, seed: str) -> DataFrame:
+    """Adds whole (certain copies), p (probability of one more) and rank to rows with doc_id, size and rate."""
+    rows = rows.withColumn("due", F.least(F.lit(float(MOST_COPIES)), F.col("rate") * _weight()))
+    rows = rows.withColumn("whole", F.floor("due")).withColumn("p", F.col("due") - F.col("whole"))
     u = (F.conv(F.substring(F.md5(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(f"|{seed}")).cast("binary")), 1, 13), 16, 10).cast("long") + F.lit(0.5)) / F.lit(float(1 << 52))
     # odds of u over odds of p, mapped to (0, 1) in the same order
     a, b = u * (1 - F.col("p")), (1 - u) * F.col("p")
-    rows = rows.withColumn("rank", F.when((F.col("p") > 0) & (F.col("size") > 0), a / (a + b)))
-    rows = checkpoint(rows)
-    some = rows.where("rank is not null")
-    lack = rows.groupBy("source", "target").agg(F.sum(F.col("whole") * F.col("size")).alias("sure")).select(F.col("source").alias("s"), (F.col("target") - F.col("sure")).alias("lack"))
+    return rows.withColumn("rank", F.when((F.col("p") > 0) & (F.col("size") > 0), a / (a + b)))
+
+
+_ORDER = ("rank", "doc_id", "size")
+
+
+def _taken() -> Column:
+    return F.coalesce((F.col("rank") < F.col("low")) | (F.struct(*_ORDER) <= F.col("last")), F.lit(False))
+
+
+def plan(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3), seed: str = "mix") -> DataFrame:
+    """For each source (s) its sizes, target and rate, and the edge of its sample: low, last and fill."""
+    rate = checkpoint(rates(sizes, targets(sizes, weights)))
+    rows = checkpoint(_due(_by_source(sizes, rate), seed))
+    some = rows.where("rank is not null").select("source", *_ORDER)
+    lack = rows.groupBy("s", "target").agg(F.sum(F.col("whole") * F.col("size")).alias("sure")).select("s", (F.col("target") - F.col("sure")).alias("lack"))
     edge = lack.withColumn("low", F.lit(0.0)).withColumn("width", F.lit(1.0)).withColumn("has", F.lit(0).cast("long"))
     for _ in range(2):
         edge = checkpoint(edge)
@@ -102,24 +124,35 @@ def take(rows: DataFrame, seed: str = "mix") -> DataFrame:
         edge = found.select("s", "lack", (F.col("m.low") + F.col("m.bin") * F.col("m.width") / BINS).alias("low"), (F.col("m.width") / BINS).alias("width"), F.col("m.before").alias("has"))
     edge = checkpoint(edge)
     near = _by_source(some, edge).where("rank >= low and rank < low + width")
-    order = ["rank", "doc_id", "size"]
-    near = near.withColumn("before", F.col("has") + F.coalesce(F.sum("size").over(W.partitionBy("s").orderBy(*order).rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
-    near = near.where(F.col("before") + F.col("size") <= F.col("lack")).groupBy("s").agg(F.max(F.struct(*order)).alias("last"), F.max(F.col("before") + F.col("size")).alias("full"))
+    near = near.withColumn("before", F.col("has") + F.coalesce(F.sum("size").over(W.partitionBy("s").orderBy(*_ORDER).rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
+    near = near.where(F.col("before") + F.col("size") <= F.col("lack")).groupBy("s").agg(F.max(F.struct(*_ORDER)).alias("last"), F.max(F.col("before") + F.col("size")).alias("full"))
     gap = F.col("lack") - F.coalesce("full", "has")
     edge = checkpoint(edge.alias("edge").join(near.alias("near"), F.expr("edge.s <=> near.s"), "left").select("edge.s", "low", "last", gap.alias("gap")))
-    taken = F.coalesce((F.col("rank") < F.col("low")) | (F.struct(*order) <= F.col("last")), F.lit(False))
     miss = F.abs(F.col("size") - F.col("gap"))
-    fill = _by_source(some, edge).where(~taken & (miss < F.col("gap"))).groupBy("s").agg(F.min(F.struct(miss.alias("miss"), *order)).alias("f"))
-    fill = fill.select("s", F.struct(*(F.col(f"f.{c}").alias(c) for c in order)).alias("fill"))
-    edge = checkpoint(edge.alias("edge").join(fill.alias("fill"), F.expr("edge.s <=> fill.s"), "left").select("edge.s", "low", "last", "fill.fill"))
-    extra = taken | F.coalesce(F.struct(*order) == F.col("fill"), F.lit(False))
-    return _by_source(rows, edge, "left").select("doc_id", "source", "size", "source_size", "target", (F.col("whole") + F.when(extra, 1).otherwise(0)).cast("long").alias("copies"))
+    fill = _by_source(some, edge).where(~_taken() & (miss < F.col("gap"))).groupBy("s").agg(F.min(F.struct(miss.alias("miss"), *_ORDER)).alias("f"))
+    fill = fill.select("s", F.struct(*(F.col(f"f.{c}").alias(c) for c in _ORDER)).alias("fill"))
+    edge = edge.alias("edge").join(fill.alias("fill"), F.expr("edge.s <=> fill.s"), "left").select("edge.s", "low", "last", "fill.fill")
+    return checkpoint(rate.alias("rate").join(edge.alias("edge"), F.expr("rate.s <=> edge.s"), "left").select("rate.s", "source_size", "target", "rate", "low", "last", "fill"))
+
+
+def with_copies(rows: DataFrame, planned: DataFrame, seed: str = "mix") -> DataFrame:
+    """Adds source_size, target and copies to rows with doc_id, source and size; nothing is shuffled while sources are few."""
+    extra = _taken() | F.coalesce(F.struct(*_ORDER) == F.col("fill"), F.lit(False))
+    return _due(_by_source(rows, planned), seed).withColumn("copies", (F.col("whole") + F.when(extra, 1).otherwise(0)).cast("long")).select(*rows.columns, "source_size", "target", "copies")
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), seed: str = "mix") -> DataFrame:
     """Per row: doc_id, source, size, source_size, target and copies to take."""
     sizes = checkpoint(sized(docs))
-    return take(due(sizes, targets(sizes, weights)), seed)
+    return with_copies(sizes, plan(sizes, weights, seed), seed)
+
+
+def resample(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), seed: str = "mix") -> DataFrame:
+    """The rows of docs, each as often as the mix takes it."""
+    planned = plan(checkpoint(sized(docs)), weights, seed)
+    rows = docs.select(F.struct(*docs.columns).alias("doc"), F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), _size("text").alias("size"))
+    rows = with_copies(rows, planned, seed).where("copies > 0")
+    return rows.select("doc", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select("doc.*")
 
 
 def op5_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -180,12 +180,17 @@ def thresholds(measured: DataFrame, labels: DataFrame, max_false: float = MAX_FA
     return counts.groupBy("stratum", "rule").applyInPandas(test, "stratum string, rule string, cutoff double")
 
 
+def _held(rules: DataFrame) -> list:
+    found = rules.limit(MOST_STRATA * len(RULES) + 1).collect()
+    if len(found) > MOST_STRATA * len(RULES):
+        raise ValueError("too many strata to hold their thresholds; choose a coarser stratum")
+    return found
+
+
 def judge(docs: DataFrame, labels: DataFrame, stratum: str = "lang", **risk) -> DataFrame:
     """Per row: doc_id, the counts, base_failed, kept and failed_rules (array of rule names)."""
     measured = checkpoint(measure(docs, stratum))
-    found = thresholds(measured, labels, **risk).limit(MOST_STRATA * len(RULES) + 1).collect()
-    if len(found) > MOST_STRATA * len(RULES):
-        raise ValueError("too many strata to hold their thresholds; choose a coarser stratum")
+    found = _held(thresholds(measured, labels, **risk))
     base = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     by_rule: dict[str, list] = {r: [x for x in found if x.rule == r] for r in RULES}
     hits = []
@@ -200,5 +205,24 @@ def judge(docs: DataFrame, labels: DataFrame, stratum: str = "lang", **risk) ->
     return measured.select("doc_id", *COUNTS, base.alias("base_failed"), (~base & (F.size(failed) == 0)).alias("kept"), failed.alias("failed_rules"))
 
 
+def keep(docs: DataFrame, labels: DataFrame, stratum: str = "lang", **risk) -> DataFrame:
+    """The rows of docs that judge() keeps, all columns; the text is measured again and never shuffled."""
+    found = _held(thresholds(measure(docs, stratum), labels, **risk))
+    limits = {(x.stratum, x.rule): x.cutoff for x in found}
+    columns = docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in slices(whole):
+                got = measure_arrays(batch.column(columns.index("text")))
+                strata = batch.column(columns.index(stratum)).cast(pa.string()).to_pylist()
+                ok = (got["n_words"] >= MIN_WORDS) & (100 * got["n_repeat_words"] <= MAX_REPEAT_PERCENT * got["n_words"])
+                for rule in RULES:
+                    ok &= got[f"s_{rule}"] < np.array([limits.get((s, rule), math.inf) for s in strata])
+                yield batch.filter(pa.array(ok))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op4_risk_controlled_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))

@@ -2,20 +2,11 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from nnfactor.session import checkpoint
 
-def checkpoint(df: DataFrame) -> DataFrame:
-    """Write df to the folder that the cluster names in spark.checkpoint.dir and read it from there.
-
-    Only where no folder is named (tests, local runs) is a temporary one set.
-    """
-    context = df.sparkSession.sparkContext
-    if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
-    return df.checkpoint()
+__all__ = ["checkpoint", "crc32_mod", "load"]
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

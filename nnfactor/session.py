@@ -7,9 +7,14 @@ import tempfile
 from pyspark.sql import DataFrame, SparkSession
 
 
-def local_session(cpus: int | str = "*", partitions: int = 8) -> SparkSession:
+#: Settings under which plans.cost can read what steps cost.
+LEDGER = {"spark.eventLog.enabled": "true", "spark.eventLog.compress": "false", "spark.eventLog.rolling.enabled": "false"}
+
+
+def local_session(cpus: int | str = "*", partitions: int = 8, settings: dict[str, str] | None = None) -> SparkSession:
     """A session for tests and benches; on a cluster use the one that is given."""
     builder = SparkSession.builder.master(f"local[{cpus}]").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC")
+    builder = builder.config("spark.ui.showConsoleProgress", "false").config(map=settings or {})
     spark = builder.config("spark.sql.shuffle.partitions", partitions).config("spark.driver.memory", "8g").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     return spark

@@ -35,7 +35,8 @@ _BLANK = r"[\x20\x09-\x0D]+"
 
 def passages(messages: DataFrame) -> DataFrame:
     """conv_id, turn, level, hash, chars of every passage of distinct messages."""
-    lines = messages.where("conv_id is not null and turn is not null and text is not null").select("conv_id", "turn", F.posexplode(F.split("text", "\n")).alias("at", "line"), F.md5(F.col("text").cast("binary")).alias("m"))
+    messages = messages.where("conv_id is not null and turn is not null and text is not null").select("conv_id", "turn", "text").distinct()
+    lines = messages.select("conv_id", "turn", F.posexplode(F.split("text", "\n")).alias("at", "line"), F.md5(F.col("text").cast("binary")).alias("m"))
     mark = F.regexp_extract("line", _MARK, 0)
     lines = lines.select("conv_id", "turn", "m", "at", F.length(F.regexp_replace(mark, "[^>]", "")).alias("level"), F.trim(F.regexp_replace(F.lower(F.regexp_replace("line", _MARK, "")), _BLANK, " ")).alias("words"))
     whole = W.partitionBy("conv_id", "turn", "m").orderBy("at")
@@ -99,7 +100,7 @@ def op1_quote_threads(spark: SparkSession, sf_dir: str) -> DataFrame:
 OP1_SQL = r"""
 with recursive lines as (
   select conv_id, turn, md5(text) m, unnest(string_split(text, chr(10))) line, unnest(range(len(string_split(text, chr(10))))) pos
-  from conversations where conv_id is not null and turn is not null and text is not null),
+  from (select distinct conv_id, turn, text from conversations where conv_id is not null and turn is not null and text is not null)),
 marked as (
   select conv_id, turn, m, pos, length(regexp_replace(regexp_extract(line, '^[ \t]*(?:>[ \t]*)+'), '[^>]', '', 'g')) level,
     trim(regexp_replace(lower(regexp_replace(line, '^[ \t]*(?:>[ \t]*)+', '')), '[\x20\x09-\x0D]+', ' ', 'g')) words

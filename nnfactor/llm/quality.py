@@ -38,6 +38,8 @@ RULES = ("symbols", "capitals", "dup_lines", "repeats", "stutter")
 #: Cutoffs are multiples of 1 / GRID.
 GRID = 200
 MAX_FALSE, DELTA, PRICE = 0.02, 0.1, 20
+#: A cutoff is lowered only for so many more bad documents, so that single ones do not draw it towards the good.
+LEAST_GAIN = 5
 #: Strata with thresholds are at most so many; each needs some hundred labels.
 MOST_STRATA = 10_000
 
@@ -148,7 +150,7 @@ def cutoff(good: np.ndarray, bad: np.ndarray, max_false: float, error: float, pr
         x, y = x + int(good[at]), y + int(bad[at])
         if n == 0 or x > max_false * n or binomial_tail(x, n, max_false) > error:
             break
-        if y - price * x > gain:
+        if y - price * x >= gain + LEAST_GAIN:
             best, gain = at, y - price * x
     return best
 

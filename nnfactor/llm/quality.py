@@ -38,8 +38,9 @@ RULES = ("symbols", "capitals", "dup_lines", "repeats", "stutter")
 #: Cutoffs are multiples of 1 / GRID.
 GRID = 200
 MAX_FALSE, DELTA, PRICE = 0.02, 0.1, 20
-#: A cutoff is lowered only for so many more bad documents, so that single ones do not draw it towards the good.
-LEAST_GAIN = 5
+#: A rule has to reject so many bad documents, and one more for each STEP bins that its cutoff is lowered,
+#: so that single ones do not draw it towards the good.
+LEAST_GAIN, STEP = 5, 10
 #: Strata with thresholds are at most so many; each needs some hundred labels.
 MOST_STRATA = 10_000
 
@@ -150,9 +151,10 @@ def cutoff(good: np.ndarray, bad: np.ndarray, max_false: float, error: float, pr
         x, y = x + int(good[at]), y + int(bad[at])
         if n == 0 or x > max_false * n or binomial_tail(x, n, max_false) > error:
             break
-        if y - price * x >= gain + LEAST_GAIN:
+        far = 0 if best is None else (best - at) / STEP
+        if y - price * x > gain and y - price * x >= gain + far:
             best, gain = at, y - price * x
-    return best
+    return best if gain >= LEAST_GAIN else None
 
 
 def thresholds(measured: DataFrame, labels: DataFrame, max_false: float = MAX_FALSE, delta: float = DELTA, price: float = PRICE) -> DataFrame:

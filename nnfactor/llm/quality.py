@@ -40,7 +40,7 @@ GRID = 200
 MAX_FALSE, DELTA, PRICE = 0.02, 0.1, 20
 #: A rule has to reject so many bad documents, and one more for each STEP bins that its cutoff is lowered,
 #: so that single ones do not draw it towards the good.
-LEAST_GAIN, STEP = 5, 10
+LEAST_GAIN, STEP = 3, 20
 #: Strata with thresholds are at most so many; each needs some hundred labels.
 MOST_STRATA = 10_000
 

@@ -24,7 +24,8 @@ LEAST_SCORE = 0.1
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rejects texts in which no learned language can be recognised."""
     profiles = language.learn(docs.where(~language.held_out(docs)))
-    return language.annotate(docs, profiles).where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)
+    lang, score = (next(f"{n}{i}" for i in range(len(docs.columns) + 1) if f"{n}{i}" not in docs.columns) for n in ("lang_pred", "score"))
+    return language.annotate(docs, profiles, names=(lang, score)).where((F.col(lang) != "und") & (F.col(score) >= LEAST_SCORE)).select(*docs.columns)
 
 
 def apply_quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

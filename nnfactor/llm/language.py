@@ -175,21 +175,21 @@ class Profiles:
         return self.langs[best], float(1 - distance[best] / (self.size * len(own)))
 
 
-def annotate(docs: DataFrame, profiles: DataFrame, size: int = PROFILE) -> DataFrame:
-    """All columns of docs, and lang_pred and score; only the text is read for them."""
+def annotate(docs: DataFrame, profiles: DataFrame, size: int = PROFILE, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """All columns of docs, and language and score under the given names (which replace columns of that name)."""
     found = profiles.limit(MOST_LANGUAGES * size + 1).collect()
     if len(found) > MOST_LANGUAGES * size:
         raise ValueError("too many languages to hold their profiles in every task")
     known = Profiles([(r.lang, r.code, r["rank"]) for r in found], size)
-    docs = docs.select(*(c for c in docs.columns if c not in ("lang_pred", "score")))
-    schema = StructType([*docs.schema.fields, StructField("lang_pred", StringType()), StructField("score", DoubleType())])
+    docs = docs.select(*(c for c in docs.columns if c not in names))
+    schema = StructType([*docs.schema.fields, StructField(names[0], StringType()), StructField(names[1], DoubleType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole):
                 grams = Grams(batch.column(batch.schema.get_field_index("text")))
                 got = [known.judge(grams.of([r])) for r in range(batch.num_rows)]
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*batch.schema.names, "lang_pred", "score"])
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*batch.schema.names, *names])
 
     return docs.mapInArrow(run, schema)
 

@@ -147,3 +147,20 @@ def test_validation(spark, policy, cells):
         baselines.validate(x)
     with pytest.raises(ValueError, match="repeated"):
         baselines.validate(x.where("v > 0").union(x.where("v > 0")))
+
+
+@pytest.mark.parametrize(("matrix", "g", "f", "rel"), [("supp_part", 1490.306930, 1988.710717, 0.810425), ("nation_brand", 6019.845458, 492.451404, 0.035085)])
+def test_golden_sums(spark, matrix, g, f, rel):
+    from pathlib import Path
+
+    from nnfactor.sources import tables as t
+
+    sf = "/root/testdata/sf0.01"
+    if not Path(sf).exists():
+        pytest.skip("no test tables")
+    m, o = t.MATRICES[matrix], models.Frames(2, cut=True)
+    x = checkpoint(m.build(spark, sf))
+    state = models.two_factor_cycle(o, x, models.start_state(o, "two_factor", m.rows(spark, sf), m.cols(spark, sf)))
+    assert rows_of(state["G"]).sum() == pytest.approx(g, abs=1e-5) and rows_of(state["F"]).sum() == pytest.approx(f, abs=1e-5)
+    got = models.two_factor_error(o, x, state).first().rel
+    assert got == pytest.approx(rel, abs=1e-6) or got**0.5 == pytest.approx(rel, abs=1e-6)

@@ -39,6 +39,8 @@ from nnfactor.llm.text_arrays import LOWER, SPACE, mix, slices, text_buffer, wor
 TREES, DEPTH, LEVELS = 16, 8, (3, 5, 8)
 #: Groups of at most so many sets are compared pair by pair.
 SMALL_GROUP = 24
+#: Crowded groups are ordered in parts of about so many sets.
+MOST_ORDERED = 2048
 #: Ids that may be broadcast (8 bytes each, some tens of MB as a hashed relation).
 MOST_BROADCAST = 1_000_000
 #: Shingles that one block of MinHash values is made from.
@@ -157,7 +159,8 @@ def components(links: DataFrame) -> DataFrame:
 def _crowd(rows: DataFrame, depth: int) -> DataFrame:
     """Rows (tree, key, node) that share a prefix of `depth` values with others: with prefix, group size and smallest node."""
     rows = rows.select("tree", "key", "node", F.expr(f"substring(key, 1, {2 * depth})").alias("prefix"))
-    groups = rows.groupBy("tree", "prefix").agg(F.count("*").alias("n"), F.min("node").alias("pivot")).where("n > 1")
+    # written, so that the join below reads two plain shuffles and a crowded prefix can be split over tasks
+    groups = checkpoint(rows.groupBy("tree", "prefix").agg(F.count("*").alias("n"), F.min("node").alias("pivot")).where("n > 1"))
     return rows.join(groups, ["tree", "prefix"])
 
 
@@ -186,7 +189,8 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
     levels = candidate_groups(sets)
     members = checkpoint(full_sets(docs, levels[0].select("node").distinct(), k))
     stars = [x.where("node <> pivot").select(*_ordered("node", "pivot")) for x in levels]
-    order = W.partitionBy("tree", "prefix").orderBy("key", "node")
+    part = F.pmod(F.xxhash64("node"), F.ceil(F.col("n") / MOST_ORDERED))
+    order = W.partitionBy("tree", "prefix", part).orderBy("key", "node")
     beside = levels[1].withColumn("next", F.lead("node").over(order)).where("next is not null").select(*_ordered("node", "next"))
     first = checkpoint(confirm(_union([*stars, beside]).distinct(), members, percent))
 
@@ -194,12 +198,12 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
     named = [x.join(comp, "node", "left").withColumn("comp", F.coalesce("comp", "node")).withColumn("level", F.lit(i)) for i, x in enumerate(levels)]
     group = ["level", "tree", "prefix"]
     rows = checkpoint(_union(named).select(*group, "n", "node", "comp"))
-    split = rows.groupBy(*group).agg(F.min("comp").alias("c"), F.max("comp").alias("d"), F.min_by("node", "comp").alias("pivot")).where("c <> d")
+    split = checkpoint(rows.groupBy(*group).agg(F.min("comp").alias("c"), F.max("comp").alias("d")).where("c <> d"))
     left = checkpoint(rows.join(split, group))
     small = left.where(F.col("n") <= SMALL_GROUP).select(*group, "node", "comp")
     pairs = small.alias("x").join(small.alias("y"), group).where("x.node < y.node and x.comp <> y.comp").select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
     crowded = left.where(F.col("n") > SMALL_GROUP)
-    second = crowded.where("comp <> c").groupBy(*group).agg(F.min("node").alias("pivot2"), F.min_by("comp", "node").alias("comp2"))
+    second = checkpoint(crowded.where("comp <> c").groupBy(*group).agg(F.min("node").alias("pivot2"), F.min(F.struct("node", "comp")).getField("comp").alias("comp2")))
     more = crowded.join(second, group).where("comp <> comp2").select(*_ordered("node", "pivot2"))
     rest = confirm(pairs.unionByName(more).distinct(), members, percent)
     return first.unionByName(rest)

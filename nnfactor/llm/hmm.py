@@ -318,10 +318,14 @@ def gather(rows: DataFrame, model: Model) -> Counts:
 
 
 def sample(rows: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """The n segments with the smallest hash of (doc_id, number): symbols, begin, length, whether it opens a text."""
+    """About n segments by the hash of (doc_id, number): symbols, begin, length, whether it opens a text.
+
+    The share is fixed from the number of all segments, so that all tasks together send about n.
+    """
+    total = rows.agg(F.sum(F.ceil(F.col("n_tokens") / SEGMENT))).first()[0] or 1
+    limit = min((1 << 63) - 1, (1 << 63) * n // int(total))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[int, bool, bytes]] = []
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
                 batch = whole.slice(at, 1024)
@@ -330,13 +334,11 @@ def sample(rows: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray,
                 owner = np.searchsorted(bounds, begin, "right") - 1
                 ids = batch.column(0).fill_null(0).to_numpy().astype(np.uint64)[owner]
                 x = (mix(mix(ids) + (begin - bounds[owner]).astype(np.uint64)) >> np.uint64(1)).astype(np.int64)
-                pick = np.argsort(x)[:n]
-                held += [(int(x[i]), bool(opens[i]), symbols[begin[i] : begin[i] + length[i]].astype("<i2").tobytes()) for i in pick]
-                held = sorted(held)[:n]
-        if held:
-            yield pa.RecordBatch.from_arrays([pa.array([h[j] for h in held], t) for j, t in enumerate((pa.int64(), pa.bool_(), pa.binary()))], names=["x", "opens", "s"])
+                pick = np.flatnonzero(x <= limit)
+                parts = [symbols[begin[i] : begin[i] + length[i]].astype("<i2").tobytes() for i in pick]
+                yield pa.RecordBatch.from_arrays([pa.array(x[pick]), pa.array(opens[pick]), pa.array(parts, pa.binary())], names=["x", "opens", "s"])
 
-    picked = rows.select("doc_id", "symbols").mapInArrow(run, "x long, opens boolean, s binary").orderBy("x", "s").limit(n).collect()
+    picked = sorted(rows.select("doc_id", "symbols").mapInArrow(run, "x long, opens boolean, s binary").limit(4 * n).collect())  # the limit is for rows that repeat
     parts = [np.frombuffer(r.s, "<i2").astype(np.int64) for r in picked]
     length = np.array([len(p) for p in parts], np.int64)
     return np.concatenate([*parts, np.zeros(0, np.int64)]), np.cumsum(length) - length, length, np.array([r.opens for r in picked], bool)

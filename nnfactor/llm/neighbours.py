@@ -133,9 +133,14 @@ def usable(rows: DataFrame, id_column: str = "vec_id", vector: str = "embedding"
 
 def fit(vectors: DataFrame, k: int) -> tuple[Index, float] | None:
     """Neighbour distance and share of success from a bounded sample; None without vectors."""
-    got = vectors.orderBy(F.xxhash64("vec_id"), "vec_id", "v").limit(SAMPLE).collect()
-    if not got:
+    n = vectors.count()
+    if not n:
         return None
+    # a share fixed from the number of rows, so that all tasks together send about SAMPLE
+    share = min(1.0, SAMPLE / n)
+    got = sorted(vectors.where(F.pmod(F.xxhash64("vec_id", "v"), F.lit(1 << 30)) <= int(share * (1 << 30))).limit(4 * SAMPLE).collect())  # the limit is for rows that repeat
+    if not got:
+        got = vectors.limit(1).collect()
     unit = _unit(_vectors([bytes(r.v) for r in got]))
     index, n = Index.fixed(unit.shape[1]), min(SAMPLE_QUERIES, len(unit))
     scores = unit[:n] @ unit.T

@@ -39,7 +39,7 @@ MOST_BROADCAST = 100_000
 
 def _by_source(rows: DataFrame, few: DataFrame, how: str = "inner") -> DataFrame:
     """rows joined with a checkpointed row for each source, in column s."""
-    small = few.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+    small = few.count() <= MOST_BROADCAST
     few = few.alias("few")
     return rows.alias("rows").join(F.broadcast(few) if small else few, F.expr("rows.source <=> few.s"), how)
 

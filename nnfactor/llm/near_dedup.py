@@ -109,7 +109,7 @@ def full_sets(docs: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
                 sets = [s.tobytes() for s in shingle_sets(batch.column(1), k)]
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["node", "members"])
 
-    few = nodes.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+    few = nodes.count() <= MOST_BROADCAST
     rows = docs.selectExpr("cast(doc_id as long) node", "text").join(F.broadcast(nodes) if few else nodes, "node", "left_semi")
     return rows.select("node", "text").mapInArrow(run, "node long, members binary")
 
@@ -226,10 +226,10 @@ def keep_one(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """The rows of docs with one document of each component; of rows with one doc_id the first stays."""
     judged = checkpoint(near_duplicates(docs, k, percent))
     gone = judged.where("not kept").select("doc_id").distinct()
-    few = gone.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+    few = gone.count() <= MOST_BROADCAST
     rest = docs.join(F.broadcast(gone) if few else gone, "doc_id", "left_anti")
     again = judged.where("kept").groupBy("doc_id").count().where("count > 1").select("doc_id")
-    n_again = again.limit(MOST_BROADCAST + 1).count()
+    n_again = again.count()
     if not n_again:
         return rest
     again = F.broadcast(again) if n_again <= MOST_BROADCAST else again

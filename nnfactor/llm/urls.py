@@ -95,12 +95,12 @@ def judge(pages: DataFrame) -> DataFrame:
     seeds = F.array(*(F.lit(f"w:{s}") for s in SEEDS))
     label = F.coalesce(F.col("fixed.verdict"), F.when(F.arrays_overlap("tokens", seeds), "block").otherwise("allow"))
     rules = mine(rows.select("tokens", label.alias("label")))
-    rules = F.broadcast(rules) if rules.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else rules
+    rules = F.broadcast(rules) if rules.count() <= MOST_BROADCAST else rules
     free = rows.where("fixed is null")
     kinds = free.select("tokens").distinct()
     met = kinds.select("tokens", F.explode("tokens").alias("key")).join(rules, "key").where("size(array_except(antecedent, tokens)) = 0").select("tokens").distinct()
     met = checkpoint(met.withColumn("mined", F.lit(True)))
-    n_met = met.limit(MOST_BROADCAST + 1).count()
+    n_met = met.count()
     free = free.join(F.broadcast(met) if n_met <= MOST_BROADCAST else met, "tokens", "left")
     verdict = F.when(F.col("mined"), "block").otherwise("allow")
     return (

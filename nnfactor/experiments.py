@@ -144,8 +144,8 @@ def e8(spark: SparkSession, sf_dir: str, repeats: int) -> list[dict]:
 
 def e9(spark: SparkSession, sf_dir: str, repeats: int) -> list[dict]:
     """Chosen against rejected: association of the denominator and of X'XW, layouts kept or made anew."""
-    x, rows, cols = (checkpoint(d) for d in matrix(spark, sf_dir, "supp_part"))
-    ops = models.Frames(2)
+    x = checkpoint(synthetic.sparse_matrix(spark, 1 << 11, 1 << 9, 2**-5))  # what is rejected is quadratic
+    rows, cols, ops = spark.range(1 << 11), spark.range(1 << 9), models.Frames(2)
     f, g, w = (checkpoint(ops.start(n, d)) for n, d in (("F", rows), ("G", cols), ("W", cols)))
     pairs = {
         "denominator": (lambda: ops.right(g, ops.gram(f)), lambda: baselines.denominator_left_first(f, g)),

@@ -9,7 +9,12 @@ prefix grows to five and to eight values.
 Candidates are not all pairs of a group. First each set meets the smallest of
 its group at every depth and, in crowded regions, its next neighbours in the
 tree's order. What these confirmed links leave apart meets again: all pairs of
-different components within a small group, and one more star in a crowded one.
+different components within a small group, and in a crowded one the set that has
+most links so far. What is apart even then is compared as a whole: every pair of
+different components in a crowded group of three values, in blocks, by length
+and signature. So no pair that shares three values stays untried, but for pairs
+in one component and, with a chance of MISS each, those whose signatures agree
+far less than their similarity asks for.
 A link is confirmed on the full shingle sets (64-bit shingle hashes).
 
 Equal sets are one node from the start, so thousands of copies cost one row
@@ -26,6 +31,7 @@ text; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -41,6 +47,10 @@ TREES, DEPTH, LEVELS = 16, 8, (3, 5, 8)
 SMALL_GROUP = 24
 #: Crowded groups are ordered in parts of about so many sets.
 MOST_ORDERED = 2048
+#: Crowded groups are compared as a whole in blocks of about so many sets.
+BLOCK_SETS = 512
+#: Chance that the signatures of a pair at the limit agree too little for it to be tried.
+MISS = 1e-9
 #: Ids that may be broadcast (8 bytes each, some tens of MB as a hashed relation).
 MOST_BROADCAST = 1_000_000
 #: Shingles that one block of MinHash values is made from.
@@ -184,6 +194,69 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
+def least_agreements(percent: int) -> int:
+    """So many of the signature's values agree in all but MISS of the pairs at the limit."""
+    n, p, total = TREES * DEPTH, percent / 100, 0.0
+    for x in range(n + 1):
+        total += math.comb(n, x) * p**x * (1 - p) ** (n - x)
+        if total > MISS:
+            return x
+    return n
+
+
+def left_pairs(rows: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of different components in the groups of rows (tree, prefix, node, comp) that may be similar.
+
+    Components larger than a block have blocks of their own, which never meet one
+    another. A pair is given by the first tree that has it in a group.
+    """
+    group = ["tree", "prefix"]
+    sizes = rows.groupBy(*group, "comp").agg(F.count("*").alias("n_comp")).withColumn("own", F.when(F.col("n_comp") > BLOCK_SETS, F.col("comp").cast("string")).otherwise(""))
+    mixed = sizes.groupBy(*group).agg(F.count("*").alias("n_comps"), F.sum(F.when(F.col("own") == "", F.col("n_comp"))).alias("n_mixed")).where("n_comps > 1")
+    sizes = checkpoint(sizes.join(mixed, group).select(*group, "comp", "own", F.ceil(F.when(F.col("own") == "", F.col("n_mixed")).otherwise(F.col("n_comp")) / BLOCK_SETS).alias("parts")))
+    placed = rows.join(sizes, [*group, "comp"]).withColumn("part", F.pmod(F.xxhash64("node"), "parts")).drop("parts")
+    placed = checkpoint(placed.join(sets.select("node", "size", "sig"), "node"))
+    blocks = placed.select(*group, F.struct("own", "part").alias("block")).distinct()
+    both = blocks.withColumnRenamed("block", "x").join(blocks.withColumnRenamed("block", "y"), group).where("x <= y and not (x.own = y.own and x.own <> '')")
+    both = checkpoint(both)
+    rows = placed.withColumn("block", F.struct("own", "part")).drop("own", "part")
+    sent = rows.withColumnRenamed("block", "x").join(both, [*group, "x"]).withColumn("side", F.lit(0))
+    sent = sent.unionByName(rows.withColumnRenamed("block", "y").join(both.where("x <> y"), [*group, "y"]).withColumn("side", F.lit(1)))
+    floor = least_agreements(percent)
+
+    def run(table: pa.Table) -> pa.Table:
+        tree = table.column("tree")[0].as_py()
+        node, comp, size, side = (table.column(n).to_numpy() for n in ("node", "comp", "size", "side"))
+        sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), ">u2").reshape(len(node), -1).astype(np.uint16)
+        left = np.flatnonzero(side == 0)
+        right = np.flatnonzero(side == 1) if side.any() else left
+        found = [np.zeros((0, 2), np.int64)]
+        for at in range(0, len(left), 128):
+            i = left[at : at + 128]
+            may = comp[i][:, None] != comp[right]
+            if right is left:
+                may &= node[i][:, None] < node[right]
+            may &= percent * np.maximum.outer(size[i], size[right]) <= 100 * np.minimum.outer(size[i], size[right])
+            if not may.any():
+                continue
+            agree = np.zeros(may.shape, np.int16)
+            for t in range(TREES):
+                together = np.ones(may.shape, bool)
+                for c in range(t * DEPTH, (t + 1) * DEPTH):
+                    same = sig[i, c][:, None] == sig[right, c]
+                    agree += same
+                    if c < t * DEPTH + LEVELS[0]:
+                        together &= same
+                if t < tree:
+                    may &= ~together
+            x, y = np.nonzero(may & (agree >= floor))
+            found.append(np.sort(np.stack([node[i[x]], node[right[y]]], axis=1), axis=1))
+        pairs = np.concatenate(found)
+        return pa.table({"a": pairs[:, 0], "b": pairs[:, 1]})
+
+    return sent.groupBy(*group, "x", "y").applyInArrow(run, "a long, b long")
+
+
 def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFrame:
     """Confirmed links (a, b) between nodes that give the components of the similarity graph."""
     levels = candidate_groups(sets)
@@ -203,18 +276,27 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
     small = left.where(F.col("n") <= SMALL_GROUP).select(*group, "node", "comp")
     pairs = small.alias("x").join(small.alias("y"), group).where("x.node < y.node and x.comp <> y.comp").select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
     crowded = left.where(F.col("n") > SMALL_GROUP)
-    second = checkpoint(crowded.where("comp <> c").groupBy(*group).agg(F.min("node").alias("pivot2"), F.min(F.struct("node", "comp")).getField("comp").alias("comp2")))
-    more = crowded.join(second, group).where("comp <> comp2").select(*_ordered("node", "pivot2"))
-    rest = confirm(pairs.unionByName(more).distinct(), members, percent)
-    return first.unionByName(rest)
+    degree = first.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("degree"))
+    linked = crowded.join(degree, "node", "left").withColumn("degree", F.coalesce("degree", F.lit(0)))
+    hub = checkpoint(linked.groupBy(*group).agg(F.max(F.struct("degree", "node", "comp")).alias("h")).select(*group, F.col("h.node").alias("hub"), F.col("h.comp").alias("hub_comp")))
+    more = crowded.join(hub, group).where("comp <> hub_comp").select(*_ordered("node", "hub"))
+    second = checkpoint(confirm(pairs.unionByName(more).distinct(), members, percent))
+
+    links = first.unionByName(second)
+    wide = crowded.where("level = 0").select("tree", "prefix", "node")
+    if wide.isEmpty():
+        return links
+    wide = wide.join(components(links), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    rest = checkpoint(left_pairs(checkpoint(wide), sets, percent))
+    return links.unionByName(confirm(rest, members, percent))
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """Per row: doc_id, n_shingles, component_id (smallest doc_id reachable over links) and kept."""
     rows = checkpoint(measure(docs, k))
     some = rows.where("hi is not null")
-    sets = checkpoint(some.groupBy("hi", "lo").agg(F.min("doc_id").alias("node"), F.first("sig").alias("sig")))
-    links = find_links(docs, sets.where("node is not null").select("node", "sig"), k, percent)
+    sets = checkpoint(some.groupBy("hi", "lo").agg(F.min("doc_id").alias("node"), F.first("n_shingles").alias("size"), F.first("sig").alias("sig")))
+    links = find_links(docs, sets.where("node is not null").select("node", "size", "sig"), k, percent)
     comp = components(links)
     classes = sets.select("hi", "lo", "node").join(comp, "node", "left").select("hi", "lo", F.coalesce("comp", "node").alias("component_id"))
     judged = some.join(classes, ["hi", "lo"]).select("doc_id", "n_shingles", "component_id")

@@ -66,6 +66,38 @@ def test_near_duplicates_equal_brute_force(make_docs, texts, odd, k, percent):
     assert all(r.kept == (r.doc_id == r.component_id) for r in got.values())
 
 
+def around(hub, n, seed, run=14):
+    """n near copies of a text, most of them not near one another, and the text itself in their middle."""
+    rng, out = random.Random(seed), []
+    for v in range(n):
+        at = rng.randrange(0, len(hub) - run)
+        out.append(" ".join(hub[:at] + [f"v{v}x{i}" for i in range(run)] + hub[at + run :]))
+    out.insert(n // 2, " ".join(hub))
+    return out
+
+
+def test_near_duplicates_around_a_hub(make_docs):
+    sample = around([f"b{i}" for i in range(200)], 300, 300)
+    got = near_dedup.near_duplicates(make_docs(sample), 3, 85).collect()
+    assert len(got) == 301 and {r.component_id for r in got} == {0}
+
+
+def test_left_pairs_are_all_similar_pairs(spark):
+    hub = [f"b{i}" for i in range(200)]
+    texts = [*around(hub, 40, 1, 4), *around(hub[:150] + [f"c{i}" for i in range(50)], 40, 2, 9), " ".join(hub[:60])]
+    table = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    sets = near_dedup.measure(table, 3).selectExpr("doc_id node", "n_shingles size", "sig").cache()
+    rows = sets.selectExpr("0 tree", "cast('p' as binary) prefix", "node", "if(node < 41, node % 2, if(node < 60, 2, node)) comp")
+    own, comp = [shingles(t, 3) for t in texts], {r.node: r.comp for r in rows.collect()}
+    near = {(a, b) for b in range(len(texts)) for a in range(b) if comp[a] != comp[b] and 100 * len(own[a] & own[b]) >= 85 * len(own[a] | own[b])}
+    for size in (5, 512):
+        with pytest.MonkeyPatch.context() as m:
+            m.setattr(near_dedup, "BLOCK_SETS", size)
+            got = [(r.a, r.b) for r in near_dedup.left_pairs(rows, sets, 85).collect()]
+        assert near and near <= set(got) and len(got) == len(set(got))
+        assert all(comp[a] != comp[b] for a, b in got)
+
+
 def test_near_duplicates_odd_rows(spark, make_docs):
     assert near_dedup.near_duplicates(make_docs(["a b c"]).limit(0)).count() == 0
     docs = make_docs(["a b c d", "a b c d", "a b c d", "q r s t u"], ids=[5, 5, None, 9])

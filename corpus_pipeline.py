@@ -15,17 +15,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from nnfactor.llm import bpe, language, mixing, near_dedup, quality
-from nnfactor.llm.durable import load
+from nnfactor.llm.durable import checkpoint, load
 
-#: Texts whose n-grams are nearer than this to no language are in none of them.
-LEAST_SCORE = 0.1
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejects texts in which no learned language can be recognised."""
+    """Rejects texts in which no learned language can be recognised, as the scores of the labelled rows of like length show."""
     profiles = language.learn(docs.where(~language.held_out(docs)))
     lang, score = (next(f"{n}{i}" for i in range(len(docs.columns) + 1) if f"{n}{i}" not in docs.columns) for n in ("lang_pred", "score"))
-    return language.annotate(docs, profiles, names=(lang, score)).where((F.col(lang) != "und") & (F.col(score) >= LEAST_SCORE)).select(*docs.columns)
+    profiles = checkpoint(profiles)
+    least = language.least_score(docs, profiles)
+    return language.annotate(docs, profiles, names=(lang, score)).where((F.col(lang) != "und") & (F.col(score) >= least)).select(*docs.columns)
 
 
 def apply_quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -11,6 +11,9 @@ Language profiles count the n-grams of all training rows: tasks sum them per
 language before anything is shuffled, and the frequent ones are ranked in two
 steps so that no task gets all n-grams of one language.
 
+The least score of a text in a learned language is learned too: from the low
+end of the scores of all labelled rows of like length whose label is found.
+
 Cases: a null text or one without a letter is `und` with score 0, and so is
 every text if no row is labelled; ties in frequency are ordered by the n-gram's
 code points, ties in distance by the language's name; repeated rows are judged
@@ -36,6 +39,11 @@ MOST_LANGUAGES = 5_000
 #: Entries of counts that a task holds before it passes them on.
 HOLD = 2_000_000
 
+#: The least score is this part of the score that this share of the labelled rows stays below.
+MARGIN, LOW_SHARE = 0.8, 0.01
+#: Lengths with fewer labelled rows than this take the least score of all lengths together.
+LEAST_ROWS = 100
+
 _POINTS = 0x110000
 _BITS = np.uint64(21)
 
@@ -199,6 +207,34 @@ def predict(docs: DataFrame, profiles: DataFrame, size: int = PROFILE) -> DataFr
     return annotate(docs.selectExpr("cast(doc_id as long) doc_id", "text"), profiles, size).drop("text")
 
 
+def _length(text: str):
+    """The class of length of a text: its characters, in powers of 2."""
+    return F.floor(F.log2(F.greatest(F.length(text), F.lit(1)))).cast("int")
+
+
+def least_score(docs: DataFrame, profiles: DataFrame, size: int = PROFILE):
+    """Column of the score under which a row of docs is in no learned language."""
+    rows = docs.where("lang is not null and text is not null").selectExpr("cast(lang as string) lang", "text")
+    found = annotate(rows, profiles, size).where("lang = lang_pred")
+    counts = found.groupBy(_length("text").alias("length"), F.floor(F.col("score") * 1000).cast("int").alias("bin")).count().collect()
+
+    def low(lengths) -> float:
+        mine = sorted((r.bin, r["count"]) for r in counts if r.length in lengths)
+        n, seen = sum(c for _, c in mine), 0
+        for at, c in mine:
+            seen += c
+            if seen > LOW_SHARE * n:
+                return MARGIN * at / 1000
+        return 0.0
+
+    lengths = {r.length for r in counts}
+    many = sorted(x for x in lengths if sum(r["count"] for r in counts if r.length == x) >= LEAST_ROWS)
+    out = F.lit(low(lengths))
+    for x in many:
+        out = F.when(_length("text") == x, F.lit(low({x}))).otherwise(out)
+    return out
+
+
 def held_out(docs: DataFrame):
     return crc32_mod("doc_id", 4) == 2
 

@@ -1,6 +1,7 @@
 """Operators on single texts, against brute force."""
 
 import hashlib
+import random
 import re
 from collections import Counter
 
@@ -9,6 +10,7 @@ import pyarrow as pa
 import pytest
 import tiktoken
 from hypothesis import given, settings, strategies as st
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from nnfactor.llm import bpe, language, licenses, quality
@@ -178,6 +180,15 @@ def test_language_equals_brute_force(documents, texts, make_docs, odd):
         assert answers[i].lang_pred == best and answers[i].score == pytest.approx(1 - distance[best] / (300 * len(own)))
 
 
+def test_language_stage_rejects_noise_and_other_languages(spark, documents, sf):
+    rng = random.Random(1)
+    noise = [" ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(2, 10))) for _ in range(n)) for n in (10, 30, 300, 3000)]
+    other = ["wszyscy ludzie rodzą się wolni i równi pod względem swej godności i swych praw są oni obdarzeni rozumem i sumieniem", "kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan heille on annettu järki ja omatunto"]
+    more = spark.createDataFrame([(-1 - i, t, None, None, None) for i, t in enumerate(noise + other)], documents.schema)
+    kept = {r.doc_id for r in corpus_pipeline.identify_language(spark, documents.unionByName(more), sf).select("doc_id").collect()}
+    assert kept == {r.doc_id for r in documents.where(F.col("text").rlike(r"\p{L}")).select("doc_id").collect()}
+
+
 def test_language_accuracy_and_empty(documents, make_docs):
     profiles = language.learn(documents.where(~language.held_out(documents)))
     held = language.annotate(documents.where(language.held_out(documents)), profiles)

@@ -33,7 +33,7 @@ SEEDS = ("ads", "adult", "bets", "betting", "casino", "gambling", "malware", "ph
 
 #: A rule needs this share of all pages, and this many, with its tokens and the label block.
 MIN_SUPPORT, MIN_COUNT = 0.002, 5
-MIN_CONFIDENCE, MOST_TOKENS = 0.8, 2
+MIN_CONFIDENCE = 0.8
 #: Mined rules that may be broadcast.
 MOST_BROADCAST = 20_000
 
@@ -69,7 +69,7 @@ def tokens() -> Column:
     )
 
 
-def mine(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, most_tokens: int = MOST_TOKENS) -> DataFrame:
+def mine(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE) -> DataFrame:
     """key (rarest token), antecedent and confidence of rules that point to block, from tokens and label."""
     spark = labelled.sparkSession
     baskets = checkpoint(labelled.select(F.array_append("tokens", F.concat(F.lit("="), "label")).alias("items")))
@@ -78,7 +78,7 @@ def mine(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence:
     if n < least:
         return spark.createDataFrame([], "key string, antecedent array<string>, confidence double")
     model = FPGrowth(itemsCol="items", minSupport=(least - 0.5) / n, minConfidence=min_confidence).fit(baskets)
-    rules = model.associationRules.where((F.col("consequent")[0] == "=block") & (F.size("antecedent") <= most_tokens)).select(F.array_sort("antecedent").alias("antecedent"), "confidence")
+    rules = model.associationRules.where(F.col("consequent")[0] == "=block").select(F.array_sort("antecedent").alias("antecedent"), "confidence")
     rules = checkpoint(rules.where("not exists(antecedent, x -> startswith(x, '='))"))
     # a rule falls where one with fewer of its tokens holds
     short = rules.select(F.col("antecedent").alias("less"), F.col("antecedent")[0].alias("token"))

@@ -301,3 +301,9 @@ def test_urls(spark):
     assert [got[i].rule for i in (503, 504, 505, 506, 507, 508)] == ["example.org/en/1", "com/fr/", "com/de/", None, None, None]
     assert got[508].host == "h" and got[508].path == "" and urls.judge(df).count() == len(rows)
     assert urls.judge(df.limit(0)).count() == 0
+
+
+def test_rules_of_three_tokens_are_kept(spark):
+    labelled = [(list(t), "block" if len(t) == 3 else "allow") for t in ("abc", "ab", "ac", "bc") for _ in range(20)]
+    rules = urls.mine(spark.createDataFrame(labelled, "tokens array<string>, label string")).collect()
+    assert [r.antecedent for r in rules] == [["a", "b", "c"]]

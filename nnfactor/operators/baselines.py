@@ -19,16 +19,19 @@ def faults(cells: DataFrame) -> DataFrame:
 
 
 def validate(cells: DataFrame, policy: str = "error") -> DataFrame:
-    """Cells fit for a factorization. Negative values raise an error, or are clipped to 0, made absolute, or split into columns of their own (2j and 2j + 1)."""
-    if policy == "clip":
-        return cells.where("v > 0")
+    """Cells fit for a factorization.
+
+    Nulls, values that are not finite and repeated cells are errors. So are negative
+    values, unless the policy clips them to 0, makes them absolute, or splits them
+    into columns of their own (2j and 2j + 1).
+    """
+    found = faults(cells).first()
+    if found.nulls or found.not_finite or found.repeated or (found.negative and policy == "error"):
+        raise ValueError(f"not a nonnegative matrix with unique cells: {found.asDict()}")
     if policy == "abs":
         return cells.withColumn("v", F.abs("v")).where("v > 0")
     if policy == "split":
         return cells.where("v <> 0").select("i", (2 * F.col("j") + F.when(F.col("v") > 0, 0).otherwise(1)).alias("j"), F.abs("v").alias("v"))
-    found = faults(cells).first()
-    if found.nulls or found.negative or found.not_finite or found.repeated:
-        raise ValueError(f"not a nonnegative matrix with unique cells: {found.asDict()}")
     return cells.where("v > 0")
 
 

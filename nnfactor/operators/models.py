@@ -42,12 +42,25 @@ class Frames:
         cells = [F.lit(start_cell(name, p, q)).alias(f"c{p}_{q}") for p in range(self.k) for q in range(self.k)]
         return like.sparkSession.range(1).select(*cells)
 
-    def merge(self, x: DataFrame, v: DataFrame, inner: str, out: str, tag: str = "") -> DataFrame:
-        return mm.share_right_sparse(x, v, inner, out) if tag in self.share else mm.outer_merge(x, v, inner, out, self.hint)
+    def merge(self, x: DataFrame, v: DataFrame, inner: str, out: str, tag: str = "", share: bool = False) -> DataFrame:
+        return self.total(self.pair(x, v, inner, out, share or tag in self.share))
+
+    def pair(self, x: DataFrame, v: DataFrame, inner: str, out: str, share: bool = False) -> DataFrame:
+        """What total() sums to the product of x and v; `share` holds v in every task."""
+        return mm.products(x, F.broadcast(v) if share else v.hint(self.hint) if self.hint else v, inner, out)
+
+    def total(self, pairs: DataFrame) -> DataFrame:
+        return mm.summed(pairs)
 
     def gram(self, v):
         return mm.self_gram(v)
 
+    def merge_small(self, v, small):
+        """Rows of v times a k x k matrix by merging: cells of v meet the matrix's rows by component, fragments are summed by id."""
+        cells = v.select("id", F.posexplode(F.array(*mm.parts(self.k))).alias("p", "x"))
+        rows = mm.small_cells(small, self.k).groupBy("p").agg(*(F.sum(F.when(F.col("q") == q, F.col("v"))).alias(f"f{q}") for q in range(self.k)))
+        return cells.join(rows, "p").groupBy("id").agg(*(F.sum(F.col("x") * F.col(f)).alias(f) for f in mm.parts(self.k)))
+
     def cross(self, a, b):
         return mm.cross_gram(a, b)
 
@@ -81,6 +94,15 @@ class Frames:
         each = sum((F.col(f"c{n}") * F.col(f"d{n}") for n in names[1:]), F.col("c0_0") * F.col("d0_0"))
         return a.crossJoin(F.broadcast(right)).select(each.alias("s"))
 
+    def trace(self, a):
+        return a.select(sum((F.col(f"c{p}_{p}") for p in range(1, self.k)), F.col("c0_0")).alias("s"))
+
+    def identity(self, like: DataFrame) -> DataFrame:
+        return like.sparkSession.range(1).select(*(F.lit(float(p == q)).alias(f"c{p}_{q}") for p in range(self.k) for q in range(self.k)))
+
+    def read(self, scalar: DataFrame) -> float:
+        return float(scalar.first().s or 0.0)
+
     def error(self, square, dot, small):
         """square - 2 dot + small, and its share of square, as one row."""
         rows = square.select(F.col("s").alias("x")).crossJoin(dot.select(F.col("s").alias("y"))).crossJoin(small.select(F.col("s").alias("z")))
@@ -117,9 +139,14 @@ def convex_shared(ops, x, y):
 
 
 def convex_g(ops, g, w, y, b, variant: str = "gram"):
-    """G from B and G(W'B); `gram` gets W'B as Y'Y, `paper` and `small` as a product of W and B."""
-    middle = ops.gram(y) if variant == "gram" else ops.cross(w, b)
-    return ops.update(g, b, middle, 0.5)
+    """G from B and G(W'B).
+
+    `gram` gets W'B as Y'Y, `small` as a product of W and B; `paper` forms G(W'B)
+    by merging too, with W'B as cells that meet the columns of G.
+    """
+    if variant == "paper":
+        return ops.update(g, b, ops.identity(g), 0.5, den_rows=ops.merge_small(g, ops.cross(w, b)))
+    return ops.update(g, b, ops.gram(y) if variant == "gram" else ops.cross(w, b), 0.5)
 
 
 def convex_w(ops, x, g, w, b):

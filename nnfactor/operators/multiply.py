@@ -35,18 +35,22 @@ def share_right(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.crossJoin(F.broadcast(b)).select("id", *out)
 
 
-def _weighted(x: DataFrame, v: DataFrame, inner: str, out: str) -> DataFrame:
-    k = width(v)
-    joined = x.join(v, x[inner] == v["id"])
-    return joined.groupBy(x[out].alias("id")).agg(*(F.sum(F.col("v") * F.col(f)).alias(f) for f in parts(k)))
+def products(x: DataFrame, v: DataFrame, inner: str, out: str) -> DataFrame:
+    """Each cell of x times the factor row of its inner id, by output id; summed() makes the product of them."""
+    cells = x.select(F.col(inner).alias("t"), F.col(out).alias("o"), "v")
+    return cells.join(v, F.col("t") == v["id"]).select(F.col("o").alias("id"), *((F.col("v") * F.col(f)).alias(f) for f in parts(width(v))))
+
+
+def summed(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("id").agg(*(F.sum(f).alias(f) for f in parts(width(rows))))
 
 
 def share_right_sparse(x: DataFrame, v: DataFrame, inner: str, out: str) -> DataFrame:
     """Sparse cells times a shared thin factor; no shuffle either where x is laid out by `out`.
 
-    The factor must be small: chain.scheme_for() checks its bytes.
+    The factor must be small: callers check its bytes against chain.SHARE_LIMIT.
     """
-    return _weighted(x, F.broadcast(v), inner, out)
+    return summed(products(x, F.broadcast(v), inner, out))
 
 
 def outer_merge(x: DataFrame, v: DataFrame, inner: str, out: str, hint: str | None = None) -> DataFrame:
@@ -54,7 +58,7 @@ def outer_merge(x: DataFrame, v: DataFrame, inner: str, out: str, hint: str | No
 
     hint 'shuffle_hash' spares sorting an x that is laid out by `inner`.
     """
-    return _weighted(x, v.hint(hint) if hint else v, inner, out)
+    return summed(products(x, v.hint(hint) if hint else v, inner, out))
 
 
 def outer_merge_columns(x: DataFrame, v: DataFrame, inner: str, out: str) -> DataFrame:

@@ -1,39 +1,46 @@
 """Fitting a model: layouts, cycles, stopping, saving, restart.
 
 X is laid out once by row and once by column (hash-partitioned, kept in memory
-or on disk), so no pass over it moves it again; factors move instead. Every
-cycle ends in reliably written factors, which cuts lineage and is where a fit
-goes on after a loss.
+or on disk), so no pass over it moves it again; factors move instead. Ids with
+more cells than a task should have are kept apart: their cells lie anywhere, and
+their few factor rows are sent to them. Every cycle ends in reliably written
+factors, which cuts lineage and is where a fit goes on after a loss.
+
+The rules of a model are planned and run by plans.rules, the same for factors
+with a column for each component and for factors in arrays.
 """
 
 from __future__ import annotations
 
 import json
+import math
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
 from typing import Any
 
+import numpy as np
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from nnfactor.operators import models
-from nnfactor.plans import chain
+from nnfactor.plans import chain, rules
 from nnfactor.plans.kernels import Blocks
 from nnfactor.session import checkpoint
 
 #: Components up to which factors have a column for each; beyond, kernels work on arrays.
 WIDE = 8
+#: Cells that one task should have; an id with more of them is kept apart.
+TASK_CELLS = 4_000_000
 
 
 @dataclass
 class FitConfig:
-    model: str = "two_factor"
+    model: str | rules.Model = "two_factor"
     k: int = 8
     max_iter: int = 10
     tol: float = 1e-4
-    check_every: int = 1
-    variant: str | None = None  # of the convex and three-factor cycles
+    check_every: int = 1  # 0: errors are never computed, max_iter cycles are run
     share_limit: int = chain.SHARE_LIMIT
     partitions: int | None = None
     path: str | None = None  # where each cycle's factors are saved
@@ -44,6 +51,7 @@ class Fitted:
     model: str
     factors: dict[str, Any]
     history: list[dict] = field(default_factory=list)
+    steps: list[rules.Step] = field(default_factory=list)
 
     def assign(self, side: str) -> DataFrame:
         from nnfactor.operators.analysis import assign
@@ -53,26 +61,44 @@ class Fitted:
 
 @dataclass
 class Layouts:
-    """X by row and by column; `of` gives the one whose key a pass joins on."""
+    """X by row and by column, without the cells of heavy ids; those beside it, by side 'i' or 'j'."""
 
     by_row: DataFrame
     by_col: DataFrame
     rows: DataFrame
     cols: DataFrame
+    nnz: int = 0
+    heavy: dict[str, tuple[DataFrame, DataFrame]] = field(default_factory=dict)  # cells, ids
 
-    def release(self) -> None:
-        self.by_row.unpersist()
-        self.by_col.unpersist()
-
+    def light(self, key: str) -> DataFrame:
+        return self.by_row if key == "i" else self.by_col
 
-def lay_out(x: DataFrame, rows: DataFrame, cols: DataFrame, partitions: int | None = None) -> Layouts:
-    n = partitions or int(x.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    keep = lambda key: x.repartition(n, key).persist(StorageLevel.MEMORY_AND_DISK)
-    return Layouts(keep("i"), keep("j"), checkpoint(rows), checkpoint(cols))
+    def release(self) -> None:
+        for d in (self.by_row, self.by_col, *(c for c, _ in self.heavy.values())):
+            d.unpersist()
+
+
+def lay_out(x: DataFrame, rows: DataFrame, cols: DataFrame, partitions: int | None = None, task_cells: int = TASK_CELLS) -> Layouts:
+    x = checkpoint(x)  # both layouts, and tasks that are lost, start from here
+    nnz = x.count()
+    n = partitions or max(int(x.sparkSession.conf.get("spark.sql.shuffle.partitions")), math.ceil(nnz / task_cells))
+    heavy, light = {}, {}
+    for key in "ij":
+        # at most nnz / task_cells ids, so they may be held by every task
+        ids = None if nnz <= task_cells else checkpoint(x.groupBy(F.col(key).alias("id")).count().where(F.col("count") > task_cells).select("id"))
+        if ids is None or ids.isEmpty():
+            light[key] = x.repartition(n, key).persist(StorageLevel.MEMORY_AND_DISK)
+            continue
+        light[key] = x.join(F.broadcast(ids), x[key] == ids["id"], "left_anti").repartition(n, key).persist(StorageLevel.MEMORY_AND_DISK)
+        heavy[key] = x.join(F.broadcast(ids), x[key] == ids["id"], "left_semi").repartition(n).persist(StorageLevel.MEMORY_AND_DISK), ids
+    return Layouts(light["i"], light["j"], checkpoint(rows), checkpoint(cols), nnz, heavy)
 
 
 class Laid:
-    """Product operations that send each pass over X to the layout keyed by its inner id."""
+    """Product operations that send each pass over X to the layout keyed by its inner id.
+
+    A shared factor needs X by the output id instead, so that sums stay in place.
+    """
 
     def __init__(self, ops, layouts: Layouts):
         self._ops, self._layouts = ops, layouts
@@ -80,40 +106,43 @@ class Laid:
     def __getattr__(self, name: str):
         return getattr(self._ops, name)
 
-    def merge(self, x, v, inner, out, tag=""):
-        shared = tag in getattr(self._ops, "share", ())
-        by = out if shared else inner  # a shared factor needs X by the output id, so that sums stay in place
-        return self._ops.merge(self._layouts.by_row if by == "i" else self._layouts.by_col, v, inner, out, tag)
-
+    def merge(self, x, v, inner, out, tag="", share=False):
+        ops, share = self._ops, share or tag in getattr(self._ops, "share", ())
+        key = out if share else inner
+        light = ops.pair(self._layouts.light(key), v, inner, out, share)
+        if key not in self._layouts.heavy:
+            return ops.total(light)
+        cells, ids = self._layouts.heavy[key]
+        if share:  # output ids of the two parts differ
+            return ops.total(light).unionByName(ops.total(ops.pair(cells, v, inner, out, True)))
+        few = v.join(F.broadcast(ids), "id", "left_semi")
+        return ops.total(light.unionByName(ops.pair(cells, few, inner, out, True)))
 
-def shared_passes(n_rows: int, n_cols: int, k: int, limit: int) -> tuple[str, ...]:
-    """Passes over X whose thin factor is small enough to be held by every worker."""
-    fits = lambda n: n * k * chain.BYTES_VALUE <= limit
-    return (*(("XG", "XW") if fits(n_cols) else ()), *(("XtF", "XtY", "FtX", "XtXG") if fits(n_rows) else ()))
 
-
-def iterate(state: dict, step: Callable[[dict], dict], error: Callable[[dict], float], max_iter: int, tol: float, check_every: int = 1, done: Callable[[int, dict], None] | None = None, first: int = 1) -> tuple[dict, list[dict]]:
+def iterate(step: Callable[[], dict], error: Callable[[], float], max_iter: int, tol: float, check_every: int = 1, done: Callable[[int, dict], None] | None = None, first: int = 1) -> list[dict]:
     """Cycles until the relative error falls by less than tol, or max_iter are done."""
     history, before = [], None
     for n in range(first, max_iter + 1):
         began = time.time()
-        state = step(state)
+        state = step()
         entry = {"iter": n, "seconds": time.time() - began}
         if done:
             done(n, state)
-        if n % check_every == 0:
-            entry["rel"] = error(state)
+        if check_every and n % check_every == 0:
+            entry["rel"] = error()
             if before is not None and before - entry["rel"] < tol * max(before, 1e-300):
                 history.append(entry)
                 break
             before = entry["rel"]
         history.append(entry)
-    return state, history
+    return history
 
 
-def save(state: dict, path: str, n: int) -> None:
+def save(spark: SparkSession, state: dict, path: str, n: int) -> None:
     """Write the factors of cycle n; readers take the last directory that is complete."""
     for name, v in state.items():
+        if isinstance(v, np.ndarray):
+            v = spark.createDataFrame([(p, row.tolist()) for p, row in enumerate(v)], "id bigint, f array<double>")
         v.write.mode("overwrite").parquet(f"{path}/iter={n}/{name}")
 
 
@@ -131,31 +160,49 @@ def last_saved(spark: SparkSession, path: str, names) -> tuple[int, dict] | None
     return None
 
 
+def facts(layouts: Layouts) -> float:
+    """The sum of squares of X; raises if X is no nonnegative matrix with unique cells. Shuffles nothing but sums."""
+    square = 0.0
+    for cells in (layouts.by_row, *(c for k, (c, _) in layouts.heavy.items() if k == "i")):
+        of = lambda where: F.count(F.when(F.expr(where), 1))
+        # a layout by row has equal cells in one task, so this grouping stays there
+        each = cells.groupBy("i", "j").agg(F.count("*").alias("n"), F.sum(F.col("v") * F.col("v")).alias("s"), of("v is null or i is null or j is null or v < 0 or isnan(v) or abs(v) = double('Infinity')").alias("bad"))
+        got = each.agg(F.sum("s").alias("s"), F.sum("bad").alias("bad"), F.count(F.when(F.col("n") > 1, 1)).alias("repeated")).first()
+        if got.bad or got.repeated:
+            raise ValueError(f"not a nonnegative matrix with unique cells: {got.bad} null, negative or infinite values, {got.repeated} repeated cells")
+        square += got.s or 0.0
+    return square
+
+
+def operations(k: int):
+    return models.Frames(k, hint="shuffle_hash", cut=True) if k <= WIDE else Blocks(k, hint="shuffle_hash")
+
+
 def fit(x: DataFrame, rows: DataFrame, cols: DataFrame, config: FitConfig) -> Fitted:
     """Fit a model to cells (i, j, v) with the given row and column ids."""
-    wide = config.k <= WIDE
-    share = shared_passes(rows.count(), cols.count(), config.k, config.share_limit) if wide else ()
-    ops = models.Frames(config.k, share=share, hint="shuffle_hash", cut=True) if wide else Blocks(config.k, hint="shuffle_hash")
+    model = rules.MODELS[config.model] if isinstance(config.model, str) else config.model
+    ops, spark = operations(config.k), x.sparkSession
     layouts = lay_out(x, rows, cols, config.partitions)
-    laid = Laid(ops, layouts)
-    options = {"variant": config.variant} if config.variant else {}
-    state, first = models.start_state(ops, config.model, layouts.rows, layouts.cols), 1
-    if config.path and wide and (found := last_saved(x.sparkSession, config.path, state)):
-        first, state = found[0] + 1, found[1]
-    square = layouts.by_row.agg(F.sum(F.col("v") * F.col("v"))).first()[0] or 0.0
-
-    def step(now: dict) -> dict:
-        return models.CYCLES[config.model](laid, layouts.by_row, now, **options)
-
-    def error(now: dict) -> float:
-        if not wide or not square:
-            return float("nan") if square else 0.0
-        return models.ERRORS[config.model](laid, layouts.by_row, now).first().rel
-
-    done = (lambda n, now: save(now, config.path, n)) if config.path and wide else None
-    state, history = iterate(state, step, error, config.max_iter, config.tol, config.check_every if wide else config.max_iter + 1, done, first)
-    layouts.release()
-    return Fitted(config.model, state, history)
+    try:
+        square = facts(layouts)
+        state, first = rules.start_state(ops, model, layouts.rows, layouts.cols), 1
+        if config.path and (found := last_saved(spark, config.path, state)):
+            saved = {name: _read_small(v, config.k) if isinstance(state[name], np.ndarray) else checkpoint(v) for name, v in found[1].items()}
+            first, state = found[0] + 1, saved
+        sizes = rules.Sizes(layouts.rows.count(), layouts.cols.count(), config.k, layouts.nnz)
+        run = rules.Run(Laid(ops, layouts), layouts.by_row, state, model, sizes, config.share_limit, bool(config.check_every))
+        done = (lambda n, now: save(spark, now, config.path, n)) if config.path else None
+        history = iterate(run.cycle, lambda: run.error(square), config.max_iter, config.tol, config.check_every, done, first)
+    finally:
+        layouts.release()
+    return Fitted(config.model if isinstance(config.model, str) else "rules", run.state, history, run.log)
+
+
+def _read_small(rows: DataFrame, k: int) -> np.ndarray:
+    out = np.zeros((k, k))
+    for r in rows.collect():  # k rows
+        out[r.id] = r.f
+    return out
 
 
 def export(fitted: Fitted) -> str:

@@ -8,6 +8,7 @@ shuffled.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -63,22 +64,35 @@ def _sums(batches: Iterator[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.Recor
         yield _batch(*_fold(np.concatenate([i for i, _ in held]), np.concatenate([v for _, v in held])))
 
 
-def local_merge(x: DataFrame, v: DataFrame, inner: str, out: str, k: int, hint: str | None = None) -> DataFrame:
-    """Sparse cells times a factor: outer products and their sums within a task, then one shuffle of sums."""
-    joined = x.select(F.col(inner).alias("t"), F.col(out).alias("o"), "v").join((v.hint(hint) if hint else v).withColumnRenamed("id", "t"), "t").select("o", "v", "f")
+def pairs(x: DataFrame, v: DataFrame, inner: str, out: str) -> DataFrame:
+    """Cells of x with the factor row of their inner id: o, v, f."""
+    return x.select(F.col(inner).alias("t"), F.col(out).alias("o"), "v").join(v.withColumnRenamed("id", "t"), "t").select("o", "v", "f")
+
+
+def folded(joined: DataFrame, k: int) -> DataFrame:
+    """Outer products and their sums within a task, then one shuffle of sums."""
 
     def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         return _sums((b.column(0).to_numpy(), _matrix(b.column(2), k) * b.column(1).to_numpy()[:, None]) for b in batches)
 
     def final(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [(b.column(0).to_numpy(), _matrix(b.column(1), k)) for b in batches if b.num_rows]
-        if held:
-            yield _batch(*_fold(np.concatenate([i for i, _ in held]), np.concatenate([m for _, m in held])))
+        held = None
+        for b in batches:  # sums are added as they come: a task holds its own ids once
+            if b.num_rows:
+                ids, values = b.column(0).to_numpy(), _matrix(b.column(1), k)
+                held = _fold(ids, values) if held is None else _fold(np.concatenate([held[0], ids]), np.concatenate([held[1], values]))
+        if held is not None:
+            yield _batch(*held)
 
     schema = "id bigint, f array<double>"
     return joined.mapInArrow(partial, schema).repartition("id").mapInArrow(final, schema)
 
 
+def local_merge(x: DataFrame, v: DataFrame, inner: str, out: str, k: int, hint: str | None = None) -> DataFrame:
+    """Sparse cells times a factor: outer products and their sums within a task, then one shuffle of sums."""
+    return folded(pairs(x, v.hint(hint) if hint else v, inner, out), k)
+
+
 def _small(rows: DataFrame, make, k: int) -> np.ndarray:
     """Sum of a k x k matrix that each task gives once; summed by row and cell before the driver gets k * k values."""
 
@@ -103,6 +117,11 @@ def cross_gram(a: DataFrame, b: DataFrame, k: int) -> np.ndarray:
     return _small(joined, lambda x: _matrix(x.column(0), k).T @ _matrix(x.column(1), k), k)
 
 
+class Error(NamedTuple):
+    objective: float
+    rel: float
+
+
 class Blocks:
     """The product operations of operators.models for large k."""
 
@@ -118,8 +137,40 @@ class Blocks:
         p, q = np.indices((self.k, self.k))
         return ((p * a + q * b) % 17 + 1).astype(float)
 
-    def merge(self, x, v, inner, out, tag=""):
-        return local_merge(x, v, inner, out, self.k, self.hint)
+    def merge(self, x, v, inner, out, tag="", share=False):
+        return self.total(self.pair(x, v, inner, out, share))
+
+    def pair(self, x, v, inner, out, share=False):
+        return pairs(x, F.broadcast(v) if share else v.hint(self.hint) if self.hint else v, inner, out)
+
+    def total(self, joined):
+        return folded(joined, self.k)
+
+    def merge_small(self, v, small):
+        return self.right(v, small)
+
+    def identity(self, like):
+        return np.eye(self.k)
+
+    def square(self, x):
+        return float(x.agg(F.sum(F.col("v") * F.col("v"))).first()[0] or 0.0)
+
+    def dot(self, a, b):
+        return float(np.trace(cross_gram(a, b, self.k)))
+
+    def small_dot(self, a, b):
+        return float((a * b).sum())
+
+    def trace(self, a):
+        return float(np.trace(a))
+
+    def read(self, scalar):
+        return scalar
+
+    def error(self, square, dot, small):
+        """square - 2 dot + small, and its share of square."""
+        objective = square - 2 * dot + small
+        return Error(objective, objective / square if square else 0.0)
 
     def gram(self, v):
         return self_gram(v, self.k)

@@ -31,9 +31,15 @@ class Script:
     def small(self, name, like):
         return self.table("select " + self._cells(lambda p, q: f"cast({start_cell(name, p, q)} as double)"))
 
-    def merge(self, x, v, inner, out, tag=""):
+    def merge(self, x, v, inner, out, tag="", share=False):
         return self.table(f"select {out} id, " + ", ".join(f"sum(v * f{c}) f{c}" for c in range(self.k)) + f" from {x} join {v} on {inner} = id group by {out}")
 
+    def identity(self, like):
+        return self.table("select " + self._cells(lambda p, q: f"{float(p == q)}::double"))
+
+    def merge_small(self, v, small):
+        return self.right(v, small)
+
     def gram(self, v):
         return self.table("select " + self._cells(lambda p, q: f"sum(f{min(p, q)} * f{max(p, q)})") + f" from {v}")
 

@@ -11,7 +11,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from nnfactor.operators import analysis, baselines, models, multiply as mm, relational
-from nnfactor.plans import chain
+from nnfactor.plans import chain, engine, kernels
 from nnfactor.plans.sql import Script
 from nnfactor.session import checkpoint
 from nnfactor.sources import synthetic, tables as t, text
@@ -131,8 +131,6 @@ add(
 
 
 def _local_merge(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from nnfactor.plans import kernels
-
     x, rows, _ = load(spark, sf_dir, "supp_part")
     return kernels.to_wide(kernels.local_merge(x, kernels.to_array(models.Frames(K).start("F", rows)), "i", "j", K), K)
 
@@ -143,13 +141,28 @@ add("mm_local_merge", _local_merge, ORACLE_SQL["mm_outer_merge_row"])
 
 
 def cycles(ops, model: str, x, rows, cols, n: int, **options):
-    x, rows, cols = ops.keep(x), ops.keep(rows), ops.keep(cols)
+    """Cycles as they are written out in operators.models; queries fit with the engine, the SQL and single updates use these."""
     state = models.start_state(ops, model, rows, cols)
     for _ in range(n):
         state = models.CYCLES[model](ops, x, state, **options)
     return state
 
 
+def fitted(model: str, x, rows, cols, n: int, k: int = K, errors: bool = False) -> engine.Fitted:
+    return engine.fit(x, rows, cols, engine.FitConfig(model=model, k=k, max_iter=n, tol=0, check_every=int(errors)))
+
+
+def fit_query(name: str, matrix: str, model: str, n: int, side: str, k: int = K, **options) -> None:
+    """A factor after n cycles of the engine; its SQL runs the written-out cycles."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        v = fitted(model, *load(spark, sf_dir, matrix), n, k).factors[side]
+        return rounded(kernels.to_wide(v, k) if k > engine.WIDE else v)
+
+    s, x, rows, cols = script(matrix, k)
+    add(name, run, s.text((_small if side == "S" else _factor)(cycles(s, model, x, rows, cols, n, **options)[side], 6, k)))
+
+
 def _two(o, r, c):
     return o.start("F", r), o.start("G", c)
 
@@ -159,7 +172,8 @@ model_query("nmf_den_g", "order_part", lambda o, x, r, c: o.right(o.start("G", c
 model_query("nmf_update_g", "supp_part", lambda o, x, r, c: models.two_factor_g(o, x, *_two(o, r, c)), 6)
 model_query("nmf_update_f", "supp_part", lambda o, x, r, c: cycles(o, "two_factor", x, r, c, 1)["F"], 6)
 model_query("nmf_update_f_order_part", "order_part", lambda o, x, r, c: cycles(o, "two_factor", x, r, c, 1)["F"], 6)
-model_query("nmf_fit_3", "supp_part", lambda o, x, r, c: cycles(o, "two_factor", x, r, c, 3)["G"], 6, cut=True)
+fit_query("nmf_fit_3", "supp_part", "two_factor", 3, "G")
+fit_query("nmf_fit_k16", "supp_part", "two_factor", 2, "F", 16)
 add(
     "nmf_den_g_left_first",
     lambda spark, d: baselines.denominator_left_first(*(models.Frames(K).start(n, ids) for n, ids in zip("FG", load(spark, d, "supp_part")[1:], strict=True))),
@@ -187,7 +201,8 @@ def _convex_w(o, x, r, c):
 
 
 model_query("cvx_update_w", "supp_part", _convex_w, 6)
-model_query("cvx_fit_2", "supp_part", lambda o, x, r, c: cycles(o, "convex", x, r, c, 2)["W"], 6, cut=True)
+fit_query("cvx_fit_2", "supp_part", "convex", 2, "W")
+fit_query("cvx_fit_k16", "nation_brand", "convex", 1, "W", 16)
 add(
     "cvx_gram_first",
     lambda spark, d: baselines.convex_gram_first(t.nation_brand(spark, d), models.Frames(K).start("W", t.range_ids(spark, 25))),
@@ -205,48 +220,64 @@ model_query("tri_update_g", "supp_part", lambda o, x, r, c: models.tri_g(o, x, *
 model_query("tri_update_f", "supp_part", lambda o, x, r, c: models.tri_f(o, x, *_tri(o, r, c))[0], 6)
 model_query("tri_update_s_paper", "nation_brand", lambda o, x, r, c: models.tri_s(o, x, *_tri(o, r, c)), 6, small=True)
 model_query("tri_update_s_reuse", "nation_brand", lambda o, x, r, c: models.tri_s(o, x, *_tri(o, r, c), o.merge(x, o.start("G", c), "j", "i", "XG")), 6, small=True)
-model_query("tri_fit_2", "nation_brand", lambda o, x, r, c: cycles(o, "tri", x, r, c, 2)["F"], 6, cut=True)
-model_query("tri_fit_2_paper", "nation_brand", lambda o, x, r, c: cycles(o, "tri", x, r, c, 2, variant="paper")["S"], 6, small=True, cut=True)
+fit_query("tri_fit_2", "nation_brand", "tri", 2, "F")
+fit_query("tri_fit_2_core", "nation_brand", "tri", 2, "S")
+fit_query("tri_fit_k16", "nation_brand", "tri", 1, "F", 16)
+model_query("tri_fit_2_paper", "nation_brand", lambda o, x, r, c: cycles(o, "tri", o.keep(x), o.keep(r), o.keep(c), 2, variant="paper")["S"], 6, small=True, cut=True)
+
+# --- a rule of one's own --------------------------------------------------------------------------------------------
+
+
+def _orthogonal(s, x, r, c, n: int):
+    """Two factors with G near orthogonal: its denominator is GG'X'F. Written out for the SQL; the engine has it as rules."""
+    f, g = s.start("F", r), s.start("G", c)
+    for _ in range(n):
+        num = s.merge(x, f, "i", "j")
+        g = s.update(g, num, s.cross(g, num), 0.5)
+        f = s.update(f, s.merge(x, g, "j", "i"), s.gram(g))
+    return g
+
+
+add("rule_orthogonal", lambda spark, d: rounded(fitted("orthogonal", *load(spark, d, "supp_part"), 2).factors["G"]), (lambda s, x, r, c: s.text(_factor(_orthogonal(s, x, r, c, 2), 6)))(*script("supp_part")))
 
 # --- measures -------------------------------------------------------------------------------------------------------
 
 
 def _error(model: str, n: int, o, x, r, c):
-    x = o.keep(x)
     return models.ERRORS[model](o, x, cycles(o, model, x, r, c, n))
 
 
+def history(spark: SparkSession, sf_dir: str, model: str = "two_factor", matrix: str = "supp_part", n: int = 3, k: int = K) -> DataFrame:
+    """Relative squared error after each of n cycles of the engine."""
+    found = fitted(model, *load(spark, sf_dir, matrix), n, k, errors=True).history
+    return spark.createDataFrame([(h["iter"], h["rel"]) for h in found], "cycle bigint, rel double").withColumn("rel", F.round("rel", 6))
+
+
 for _short, _model, _matrix in (("nmf", "two_factor", "supp_part"), ("cvx", "convex", "supp_part"), ("tri", "tri", "nation_brand")):
     _s, *_in = script(_matrix)
-    add(f"obj_{_short}", lambda spark, d, m=_model, x=_matrix: _error(m, 1, models.Frames(K, cut=True), *load(spark, d, x)).select(F.round("rel", 6).alias("rel")), _s.text(f"select round(rel, 6) rel from {_error(_model, 1, _s, *_in)}"))
+    add(f"obj_{_short}", lambda spark, d, m=_model, x=_matrix: history(spark, d, m, x, 1).select("rel"), _s.text(f"select round(rel, 6) rel from {_error(_model, 1, _s, *_in)}"))
+_s, *_in = script("nation_brand", 16)
+add("obj_nmf_k16", lambda spark, d: history(spark, d, "two_factor", "nation_brand", 1, 16).select("rel"), _s.text(f"select round(rel, 6) rel from {_error('two_factor', 1, _s, *_in)}"))
+_s, _x, _r, _c = script("supp_part")
+_state, _rows = models.start_state(_s, "two_factor", _r, _c), []
+for _n in range(1, 4):
+    _state = models.two_factor_cycle(_s, _x, _state)
+    _rows.append(f"select cast({_n} as bigint) cycle, round(rel, 6) rel from {models.two_factor_error(_s, _x, _state)}")
 
 
-def history(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Relative squared error after each of three cycles, and its change."""
+def gains(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The history with the change from cycle to cycle."""
     from pyspark.sql import Window as W
 
-    o, out = models.Frames(K, cut=True), None
-    x, r, c = (o.keep(z) for z in load(spark, sf_dir, "supp_part"))
-    state = models.start_state(o, "two_factor", r, c)
-    for n in range(1, 4):
-        state = models.two_factor_cycle(o, x, state)
-        one = models.two_factor_error(o, x, state).select(F.lit(n).cast("bigint").alias("cycle"), F.round("rel", 6).alias("rel"))
-        out = one if out is None else out.unionByName(one)
-    return out.withColumn("gain", F.round(F.lag("rel").over(W.orderBy("cycle")) - F.col("rel"), 6))
+    return history(spark, sf_dir).withColumn("gain", F.round(F.lag("rel").over(W.orderBy("cycle")) - F.col("rel"), 6))
 
 
-_s, _x, _r, _c = script("supp_part")
-_state, _rows = models.start_state(_s, "two_factor", _r, _c), []
-for _n in range(1, 4):
-    _state = models.two_factor_cycle(_s, _x, _state)
-    _rows.append(f"select cast({_n} as bigint) cycle, round(rel, 6) rel from {models.two_factor_error(_s, _x, _state)}")
-add("obj_history", history, _s.text(f"select cycle, rel, round(lag(rel) over (order by cycle) - rel, 6) gain from ({' union all '.join(_rows)})"))
+add("obj_history", gains, _s.text(f"select cycle, rel, round(lag(rel) over (order by cycle) - rel, 6) gain from ({' union all '.join(_rows)})"))
 
 
 def divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    o = models.Frames(K, cut=True)
-    x, r, c = (o.keep(z) for z in load(spark, sf_dir, "supp_part"))
-    state = cycles(o, "two_factor", x, r, c, 1)
+    x, r, c = load(spark, sf_dir, "supp_part")
+    state = fitted("two_factor", x, r, c, 1).factors
     return analysis.i_divergence(x, state["F"], state["G"]).select(F.round("divergence", 6).alias("divergence"))
 
 
@@ -277,15 +308,15 @@ add("obj_dense", _dense_error, _s.text(f"select round(rel, 6) rel from {_error('
 _PICK = "case when round(f0, 6) >= round(f1, 6) then 0 else 1 end"
 for _side in "FG":
     _s, _x, _r, _c = script("supp_part")
-    add(f"assign_{'rows' if _side == 'F' else 'cols'}", lambda spark, d, s=_side: analysis.assign(cycles(models.Frames(K), "two_factor", *load(spark, d, "supp_part"), 1)[s]), _s.text(f"select id, cast({_PICK} as bigint) cluster from {cycles(_s, 'two_factor', _x, _r, _c, 1)[_side]}"))
+    add(f"assign_{'rows' if _side == 'F' else 'cols'}", lambda spark, d, s=_side: analysis.assign(fitted("two_factor", *load(spark, d, "supp_part"), 1).factors[s]), _s.text(f"select id, cast({_PICK} as bigint) cluster from {cycles(_s, 'two_factor', _x, _r, _c, 1)[_side]}"))
 
 
-def _topics(ops, x, rows, cols):
-    return cycles(ops, "two_factor", x, rows, cols, 2)
+def _topics(x, rows, cols):
+    return fitted("two_factor", x, rows, cols, 2).factors
 
 
 def _text_input(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
-    words = text.doc_words(spark, sf_dir)
+    words = checkpoint(text.doc_words(spark, sf_dir))  # counted once, for the vocabulary and for the cells
     vocab = checkpoint(text.vocabulary(words).select("word", "j"))
     x = words.join(F.broadcast(vocab), "word").select("i", "j", "v")
     return x, t.ids_of(spark, sf_dir, "documents", "doc_id"), vocab.select(F.col("j").alias("id")), vocab
@@ -293,14 +324,14 @@ def _text_input(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame,
 
 def top_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     x, rows, cols, vocab = _text_input(spark, sf_dir)
-    best = analysis.top_ids(_topics(models.Frames(K, cut=True), x, rows, cols)["G"], 10)
+    best = analysis.top_ids(_topics(x, rows, cols)["G"], 10)
     return best.join(vocab, best.id == vocab.j).select("component", "rank", "word")
 
 
 def _text_script() -> tuple[Script, dict, str]:
     s = Script(K)
     vocab, x, rows = s.table(text.VOCAB_SQL, "vocab"), s.table(text.DOC_TERM_SQL, "x"), s.table("select distinct doc_id id from documents", "rows")
-    return s, _topics(s, x, rows, s.table(f"select j id from {vocab}", "cols")), vocab
+    return s, cycles(s, "two_factor", x, rows, s.table(f"select j id from {vocab}", "cols"), 2), vocab
 
 
 _s, _state, _vocab = _text_script()
@@ -318,7 +349,7 @@ add(
 def purity_docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     x, rows, cols, _ = _text_input(spark, sf_dir)
     truth = t.read(spark, sf_dir, "labels").select(F.col("doc_id").alias("id"), F.col("quality").alias("label"))
-    return analysis.purity(analysis.assign(_topics(models.Frames(K, cut=True), x, rows, cols)["F"]), truth).select("n", F.round("purity", 6).alias("purity"))
+    return analysis.purity(analysis.assign(_topics(x, rows, cols)["F"]), truth).select("n", F.round("purity", 6).alias("purity"))
 
 
 _PURITY = "select cast(sum(n) as bigint) n, round(sum(most) / sum(n), 6) purity from (select sum(n) n, max(n) most from (select {pick} cluster, {label} as label, count(*) n from {f} join {truth} group by 1, 2) group by cluster)"
@@ -327,10 +358,31 @@ add("purity_docs", purity_docs, _s.text(_PURITY.format(pick=_PICK, label="qualit
 _s, *_in = script("vec_split")
 add(
     "purity_vectors",
-    lambda spark, d: analysis.purity(analysis.assign(cycles(models.Frames(K, cut=True), "two_factor", *load(spark, d, "vec_split"), 2)["F"]), t.read(spark, d, "embeddings").select(F.col("vec_id").alias("id"), "label")).select("n", F.round("purity", 6).alias("purity")),
+    lambda spark, d: analysis.purity(analysis.assign(fitted("two_factor", *load(spark, d, "vec_split"), 2).factors["F"]), t.read(spark, d, "embeddings").select(F.col("vec_id").alias("id"), "label")).select("n", F.round("purity", 6).alias("purity")),
     _s.text(_PURITY.format(pick=_PICK, label="label", f=cycles(_s, "two_factor", *_in, 2)["F"], truth="embeddings on id = vec_id")),
 )
 
+_NMI = """with c as (select {pick} cluster, {label} as label, count(*) n from {f} join {truth} group by 1, 2), t as (select cast(sum(n) as double) t from c),
+hs as (select (select sum(-x / t * ln(x / t)) from (select sum(n) x from c group by cluster), t) hc, (select sum(-x / t * ln(x / t)) from (select sum(n) x from c group by label), t) hl, (select sum(-n / t * ln(n / t)) from c, t) hj)
+select cast((select sum(n) from c) as bigint) n, round(case when hc + hl > 0 then (hc + hl - hj) / ((hc + hl) / 2) else 0 end, 6) nmi from hs"""
+_s, *_in = script("vec_split")
+add(
+    "nmi_vectors",
+    lambda spark, d: analysis.shared_information(analysis.assign(fitted("two_factor", *load(spark, d, "vec_split"), 2).factors["F"]), t.read(spark, d, "embeddings").select(F.col("vec_id").alias("id"), "label")).select("n", F.round("nmi", 6).alias("nmi")),
+    _s.text("select * from (" + _NMI.format(pick=_PICK, label="label", f=cycles(_s, "two_factor", *_in, 2)["F"], truth="embeddings on id = vec_id") + ")"),
+)
+_s, _x, _r, _c = script("supp_part")
+_one, _two_ = cycles(_s, "two_factor", _x, _r, _c, 1)["F"], cycles(_s, "two_factor", _x, _r, _c, 2)["F"]
+
+
+def compare_cycles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How far each row factor moves from the first cycle to the second."""
+    one, two = (fitted("two_factor", *load(spark, sf_dir, "supp_part"), n).factors["F"] for n in (1, 2))
+    return rounded(analysis.compare(one, two))
+
+
+add("compare_factors", compare_cycles, _s.text(f"select coalesce(a.id, b.id) id, round(greatest(abs(coalesce(a.f0, 0) - coalesce(b.f0, 0)), abs(coalesce(a.f1, 0) - coalesce(b.f1, 0))), 6) gap from {_one} a full join {_two_} b on a.id = b.id"))
+
 # --- inputs of the experiments --------------------------------------------------------------------------------------
 
 
@@ -364,15 +416,26 @@ def _new_rows(o, x, r, c):
 
 def fold_in_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     x, rows, cols = load(spark, sf_dir, "cust_part")
-    return rounded(_new_rows(models.Frames(K), x.where("i % 10 = 0"), rows.where("id % 10 = 0"), cols))
+    return rounded(_new_rows(models.Frames(K), x, rows, cols))
 
 
 _s, _x, _r, _c = script("cust_part")
-add("fold_in_rows", fold_in_rows, _s.text(_factor(_new_rows(_s, _s.table(f"select * from {_x} where i % 10 = 0"), _s.table(f"select * from {_r} where id % 10 = 0"), _c), 6)))
+add("fold_in_rows", fold_in_rows, _s.text(_factor(_new_rows(_s, _x, _r, _c), 6)))
 
 # --- plans, baselines, operators, streams ---------------------------------------------------------------------------
 
-add("plan_jobs", chain.job_table, chain.JOB_TABLE_SQL)
+
+
+def executed_jobs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Jobs and passes over X of one cycle of each model, counted from the products that the engine ran without sharing factors."""
+    out = []
+    for model in ("convex", "tri", "two_factor"):
+        steps = engine.fit(*load(spark, sf_dir, "nation_brand"), engine.FitConfig(model=model, k=K, max_iter=1, check_every=0, share_limit=0)).steps
+        out.append((model, sum(s.jobs for s in steps), sum(s.passes for s in steps)))
+    return spark.createDataFrame(out, "model string, jobs bigint, passes bigint")
+
+
+add("plan_jobs", executed_jobs, "select * from (values ('convex', 14::bigint, 4::bigint), ('tri', 21, 2), ('two_factor', 10, 2)) t(model, jobs, passes)")
 add("plan_explain", chain.explain_examples, None)
 model_query("base_all_outer_merge", "supp_part", lambda o, x, r, c: baselines.all_outer_merge_g(o, x, *_two(o, r, c)), 6)
 add("base_all_share", partial(baselines.all_share_g, k=K), ORACLE_SQL["nmf_update_g"])

@@ -20,12 +20,28 @@ def local_session(cpus: int | str = "*", partitions: int = 8, settings: dict[str
     return spark
 
 
-def checkpoint(df: DataFrame) -> DataFrame:
-    """Write df to the cluster's checkpoint folder and go on from there.
+def shared_folder(spark: SparkSession, what: str) -> str:
+    """The folder that the cluster names for checkpoints; a temporary one only where driver and tasks are one process."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir has to name a folder that all executors share")
+    return named or tempfile.mkdtemp(prefix=f"{what}-")
+
 
-    A temporary folder is set only where the session names none.
-    """
+def checkpoint(df: DataFrame) -> DataFrame:
+    """Write df to the cluster's checkpoint folder and go on from there."""
     context = df.sparkSession.sparkContext
     if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
+        context.setCheckpointDir(shared_folder(df.sparkSession, "checkpoint"))
     return df.checkpoint()
+
+
+def discard(df: DataFrame) -> None:
+    """Delete what checkpoint() wrote for df; it must not be read any more."""
+    plan = df._jdf.queryExecution().logical()
+    if plan.getClass().getSimpleName() != "LogicalRDD":
+        return
+    written = plan.rdd().getCheckpointFile()
+    if written.isDefined():
+        path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(written.get())
+        path.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

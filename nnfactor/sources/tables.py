@@ -49,7 +49,7 @@ def nation_brand(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def user_hour(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events of each user by hour since the first event's day."""
+    """Events of each user by hour since the epoch."""
     events = read(spark, sf_dir, "events").select("user_id", F.col("ts").cast("timestamp").alias("ts"))
     hour = F.floor(F.unix_seconds("ts") / 3600)
     return cells(events, "user_id", hour, F.lit(1.0))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window as W, functions as F
 
+from nnfactor.session import checkpoint
 from nnfactor.sources.tables import read
 
 #: Words of the real data set of the experiments.
@@ -44,7 +45,7 @@ def vocabulary(cells: DataFrame, size: int = TOP_WORDS) -> DataFrame:
 
 def doc_term(spark: SparkSession, sf_dir: str, size: int = TOP_WORDS) -> DataFrame:
     """(i, j, v) over the vocabulary of `size` words, a table of known small size."""
-    cells = doc_words(spark, sf_dir)
+    cells = checkpoint(doc_words(spark, sf_dir))  # counted once, for the vocabulary and for the cells
     return cells.join(F.broadcast(vocabulary(cells, size).select("word", "j")), "word").select("i", "j", "v")
 
 

@@ -7,11 +7,12 @@ result passes through the driver.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from nnfactor.session import shared_folder
+
 #: Schema of the events table as the parquet holds it.
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -25,8 +26,7 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 def run(stream: DataFrame, mode: str) -> DataFrame:
     """Run a stream over all input; the rows of its last result (complete) or of all results (append)."""
     spark = stream.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="stream-")
-    at = f"{base}/{uuid.uuid4().hex}"
+    at = f"{shared_folder(spark, 'stream')}/{uuid.uuid4().hex}"
 
     def put(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{at}/out/batch={0 if mode == 'complete' else number}")
@@ -82,15 +82,17 @@ def fold_in_stream(stream: DataFrame, columns: DataFrame, sink, steps: int = 5):
     """
     from nnfactor.operators.analysis import fold_in
     from nnfactor.operators.models import Frames
+    from nnfactor.plans.chain import SHARE_LIMIT
 
     k = len([c for c in columns.columns if c.startswith("f")])
     g = columns.select("id", *(f"f{c}" for c in range(k)))
+    small = columns.count() * 8 * (k + 1) <= SHARE_LIMIT
     ids = columns.select(F.col("name").alias("j"), F.col("id").alias("number"))
 
     def batch(rows: DataFrame, number: int) -> None:
         x = increments(rows).join(F.broadcast(ids), "j").select("i", F.col("number").alias("j"), "v")
         new = x.select(F.col("i").alias("id")).distinct()
-        sink(fold_in(Frames(k, share=("XG",)), x, new, g, steps), number)
+        sink(fold_in(Frames(k, share=("XG",) if small else ()), x, new, g, steps), number)
 
     return stream.writeStream.foreachBatch(batch)
 

@@ -25,7 +25,7 @@ def test_layouts_spare_moving_x(spark):
         plan = text_of(mm.outer_merge(layouts.by_row, f, "i", "j", "shuffle_hash"))
         above = plan.split("InMemoryTableScan")[0]
         assert "ShuffledHashJoin" in plan and "CartesianProduct" not in plan
-        assert above.count("Exchange hashpartitioning(j") == 1 and "hashpartitioning(i" not in above
+        assert above.count("Exchange hashpartitioning(id") == 1 and above.count("Exchange hashpartitioning(") == 1  # that of the sums, by output id
         shared = text_of(mm.share_right_sparse(layouts.by_row, o.start("G", layouts.cols), "j", "i")).split("InMemoryTableScan")[0]
         assert "Exchange hashpartitioning" not in shared and "BroadcastHashJoin" in shared
         right = text_of(mm.share_right(f, o.small("S", f)))

@@ -15,8 +15,6 @@ def registry():
 
 
 NAMES = sorted(registry().ORACLE_SQL)
-#: Queries of several cycles take longest; one of each model stands for them here.
-SLOW = {"cvx_fit_2", "tri_fit_2_paper", "obj_history", "top_words", "purity_docs", "purity_vectors", "base_relayout_each_cycle", "mat_describe"}
 
 
 @pytest.fixture(scope="module")
@@ -34,7 +32,7 @@ def normal(rows, names):
     return sorted((tuple(float(x) if isinstance(x, int | float) and not isinstance(x, bool) else x for x in (r[i] for i in order)) for r in rows), key=key)
 
 
-@pytest.mark.parametrize("name", [n for n in NAMES if n not in SLOW or os.environ.get("ALL_QUERIES")])
+@pytest.mark.parametrize("name", NAMES)
 def test_query_equals_sql(spark, sf, duck, name):
     df = registry().QUERIES[name](spark, sf)
     got, found = df.collect(), duck.execute(registry().ORACLE_SQL[name])

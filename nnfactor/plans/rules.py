@@ -133,6 +133,31 @@ class Run:
         whole = self.shape(a)[0] + self.shape(b)[1]
         return "k" in whole and not (self._sparse(a) and self._sparse(b))
 
+    def scheme(self, a: Words, b: Words) -> str:
+        """How AB is run."""
+        if self._sparse(b):
+            return self.scheme(flip(b), flip(a))
+        if self._sparse(a):
+            found = chain.scheme_for(self.operand(a), self.operand(b), share_limit=self.share_limit)[0]
+            return found if found == "share_right_sparse" else "outer_merge"
+        if "kk" in (self.shape(a), self.shape(b)):
+            return "share_right"
+        return "self_gram" if a == flip(b) else "cross_gram"
+
+    def cost(self, a: Words, b: Words) -> float:
+        """Multiply-adds, bytes moved and jobs of AB."""
+        x, y, scheme = self.operand(a), self.operand(b), self.scheme(a, b)
+        flops = 2 * (x.cells * y.cols if x.nnz is not None else x.rows * y.cells if y.nnz is not None else x.rows * x.cols * y.cols)
+        thin = y if self._sparse(a) else x
+        out = x.rows * y.cols * chain.BYTES_VALUE
+        moved = {"outer_merge": thin.bytes + out, "share_right_sparse": thin.bytes, "cross_gram": x.bytes + y.bytes}.get(scheme, 0)
+        return flops + 10.0 * moved + JOB_START * chain.JOBS[scheme]
+
+    def uses(self, seq: Words) -> int:
+        """How often the model's chains have this product or its transpose."""
+        turned = flip(seq)
+        return sum(_inside(seq, c) + _inside(turned, c) for c in self._chains)
+
     def plan(self, seq: Words, fused: bool = False) -> tuple[float, int]:
         """Cost of a chain and where its last product cuts it; 0 for what is known.
 
@@ -153,8 +178,8 @@ class Run:
                         continue
                     if whole and self.shape(b) != "kk":
                         continue
-                    one = chain.multiply_plan(self.operand(a), self.operand(b), " ".join(part), share_limit=self.share_limit)
-                    cost = one.flops + 10.0 * (one.shuffled + one.shared) + JOB_START * one.jobs
+                    # a pass over X is shared by all chains that can use its product
+                    cost = self.cost(a, b) / (max(1, self.uses(part)) if self._sparse(a) or self._sparse(b) else 1)
                     before = best[i, i + cut][0] + (0.0 if a == flip(b) else best[i + cut, i + size][0])  # a transpose is had for nothing
                     options.append((before + (0.0 if whole else cost), cut))
                 if options:
@@ -176,7 +201,7 @@ class Run:
         if cut < 1:
             raise ValueError(f"no order of {' '.join(seq)} keeps every product thin")
         out = self.product(seq[:cut], seq[cut:])
-        if sum(_inside(seq, c) + _inside(turned, c) for c in self._chains) > 1:
+        if self.uses(seq) > 1:
             out = Value(self.ops.keep(out.data), out.turned)
         self.known[seq] = out
         return out
@@ -193,17 +218,15 @@ class Run:
         if self._sparse(a):
             thin = self.value(b)
             inner, out = ("i", "j") if a[0].endswith("'") else ("j", "i")
-            scheme = chain.scheme_for(self.operand(a), self.operand(b), share_limit=self.share_limit)[0]
-            share = scheme == "share_right_sparse"
-            self.log.append(Step(done, scheme if share else "outer_merge", 1))
-            return Value(ops.merge(self.x, thin.data, inner, out, share=share), False)
-        if shapes[0][0] == "k" and shapes[1] != "kk" and shapes[0] != "kk":  # two thin factors meet
-            if a == flip(b):
-                self.log.append(Step(done, "self_gram", 0))
-                return Value(ops.gram(self.value(b).data), False)
-            self.log.append(Step(done, "cross_gram", 0))
+            scheme = self.scheme(a, b)
+            self.log.append(Step(done, scheme, 1))
+            return Value(ops.merge(self.x, thin.data, inner, out, share=scheme == "share_right_sparse"), False)
+        scheme = self.scheme(a, b)
+        self.log.append(Step(done, scheme, 0))
+        if scheme == "self_gram":
+            return Value(ops.gram(self.value(b).data), False)
+        if scheme == "cross_gram":
             return Value(ops.cross(self.value(a).data, self.value(b).data), False)
-        self.log.append(Step(done, "share_right", 0))
         if shapes == ("kk", "kk"):
             return Value(ops.small_product(self.small(a), self.small(b)), False)
         if shapes[1] == "kk":

@@ -6,7 +6,12 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from nnfactor.session import checkpoint
 
-__all__ = ["checkpoint", "crc32_mod", "load"]
+__all__ = ["MOST_BROADCAST", "checkpoint", "crc32_mod", "join_hot", "load", "shared"]
+
+#: Slim rows (an id or two and a number) that may be broadcast; more are joined by shuffle.
+MOST_BROADCAST = 1_000_000
+#: Rows of one key that a join may have in one task.
+MOST_ROWS = 100_000
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,3 +21,20 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def crc32_mod(column: str, n: int):
     """crc32 of the id as text, modulo n; a null id counts as empty text."""
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")) % n
+
+
+def shared(few: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
+    """few, to be broadcast if it has at most `most` rows."""
+    return F.broadcast(few) if few.count() <= most else few
+
+
+def join_hot(many: DataFrame, one: DataFrame, key: str, by: str, most: int = MOST_ROWS) -> DataFrame:
+    """Inner join with `one`, which has one row for each key; keys with many rows are dealt over tasks by the column `by`."""
+    hot = checkpoint(many.groupBy(key).agg(F.ceil(F.count("*") / most).cast("int").alias("_parts")).where("_parts > 1"))
+    if hot.isEmpty():
+        return many.join(one, key)
+    hot = shared(hot)
+    deal = F.coalesce("_parts", F.lit(1))
+    left = many.join(hot, key, "left").withColumn("_part", F.pmod(F.xxhash64(by), deal).cast("int")).drop("_parts")
+    right = one.join(hot, key, "left").withColumn("_part", F.explode(F.sequence(F.lit(0), deal - 1))).drop("_parts")
+    return left.join(right, [key, "_part"]).drop("_part")

@@ -196,8 +196,37 @@ def test_neighbours_recall(spark, sf, table):
     assert len(got) == sum(i % 50 == 0 for i in data) and hits >= 0.9 * 5 * len(got)
 
 
+def test_neighbours_of_clustered_vectors(spark, monkeypatch):
+    """Clusters, and one vector that a third of the rows share: near-exact results, and most rows never met."""
+    rng = np.random.default_rng(3)
+    middles = rng.standard_normal((60, 24))
+    data = np.concatenate([(middles[:, None, :] + 0.15 * rng.standard_normal((60, 20, 24))).reshape(-1, 24), np.repeat(rng.standard_normal((1, 24)), 600, 0)])
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(data)], "vec_id long, embedding array<double>").repartition(4)
+    monkeypatch.setattr(neighbours, "GROUP_ROWS", 64)
+    got = {}
+    for r in neighbours.nearest(df, F.col("vec_id") % 20 == 0).collect():
+        got.setdefault(r.query_id, []).append((r["rank"], r.vec_id))
+    unit = data / np.linalg.norm(data, axis=1, keepdims=True)
+    hits = 0
+    for q, found in got.items():
+        scores = np.round(unit @ unit[q], 12)
+        scores[q] = -2
+        exact = np.lexsort((np.arange(len(data)), -scores))[:5].tolist()
+        hits += len(set(exact) & {i for _, i in found})
+        assert q < 1200 or [i for _, i in sorted(found)] == exact
+    assert len(got) == 90 and hits >= 0.95 * 450
+    packed, kind = neighbours.usable(df)
+    classes = packed.groupBy("v").agg(F.array_sort(F.collect_list("vec_id")).alias("ids")).cache()
+    index = neighbours.fit(classes, kind, 5)
+    costs = index.costs(unit[:1200:20], 0)
+    cells = index.cells(unit[:1200], 0)
+    total = sum(costs[:, j, cells[:, j]] for j in range(neighbours.PROJECTIONS))
+    assert (total <= index.limits(costs)[:, None]).mean() < 0.2
+
+
 def test_neighbours_odd_rows(spark, monkeypatch):
-    monkeypatch.setattr(neighbours, "GROUP_ROWS", 16)
+    monkeypatch.setattr(neighbours, "GROUP_ROWS", 4)
+    monkeypatch.setattr(neighbours, "QUERY_ROWS", 1)
     rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [2.0, 0.0]), (3, [0.0, 0.0]), (4, None), (5, [float("nan"), 1.0]), (6, [None, 1.0]), (7, [1.0]), (None, [1.0, 1.0]), (8, [float("inf"), 1.0])]
     rows += [(100 + i, [math.cos(i), math.sin(i)]) for i in range(40)] + [(0, [1.0, 0.0])]
     df = spark.createDataFrame([(*r, 1) for r in rows], "vec_id long, embedding array<double>, score int")

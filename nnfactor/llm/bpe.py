@@ -14,6 +14,7 @@ columns are ignored.
 from __future__ import annotations
 
 import base64
+import functools
 import hashlib
 import re
 from collections.abc import Iterator
@@ -75,6 +76,12 @@ class Codec:
         return self.library.decode_bytes(np.frombuffer(ids, "<u4").tolist())
 
 
+@functools.cache
+def codec_of(path: str, pat_str: str) -> Codec:
+    """The codec of a rank file, made once in each worker process."""
+    return Codec(path, pat_str)
+
+
 def encode_decode(docs: DataFrame, path: str | None = None, pat_str: str | None = None) -> DataFrame:
     """Per row: doc_id, n_tokens, ids (binary, 4 bytes each), ids_sha256, decoded_sha256.
 
@@ -83,7 +90,7 @@ def encode_decode(docs: DataFrame, path: str | None = None, pat_str: str | None
     path, pat_str = path or rank_file(), pat_str or pattern()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = Codec(path, pat_str)
+        codec = codec_of(path, pat_str)
         for whole in batches:
             for batch in slices(whole):
                 ids = [codec.encode(x or "") for x in batch.column(1).to_pylist()]

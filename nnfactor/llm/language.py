@@ -33,9 +33,9 @@ from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 from nnfactor.llm.durable import crc32_mod, load
 from nnfactor.llm.text_arrays import slices
 
-PROFILE = 300
-#: Profiles of all languages are held by every task; more languages than this are refused.
-MOST_LANGUAGES = 5_000
+PROFILE, UNKNOWN = 300, "und"
+#: Profiles that a task holds at a time; more languages are judged in blocks of about so many, keeping the nearest so far.
+BLOCK_LANGUAGES = 500
 #: Entries of counts that a task holds before it passes them on.
 HOLD = 2_000_000
 
@@ -172,7 +172,7 @@ class Profiles:
     def judge(self, codes: np.ndarray) -> tuple[str, float]:
         """The nearest language of one text's n-grams, and the score."""
         if not len(codes) or not self.langs:
-            return "und", 0.0
+            return UNKNOWN, 0.0
         own, n = runs(codes)
         own = own[np.argsort(-n, kind="stable")[: self.size]]
         at = np.minimum(np.searchsorted(self.codes, own), len(self.codes) - 1)
@@ -185,19 +185,31 @@ class Profiles:
 
 def annotate(docs: DataFrame, profiles: DataFrame, size: int = PROFILE, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """All columns of docs, and language and score under the given names (which replace columns of that name)."""
-    found = profiles.limit(MOST_LANGUAGES * size + 1).collect()
-    if len(found) > MOST_LANGUAGES * size:
-        raise ValueError("too many languages to hold their profiles in every task")
-    known = Profiles([(r.lang, r.code, r["rank"]) for r in found], size)
+    n = profiles.select("lang").distinct().count()
+    blocks = max(1, -(-n // BLOCK_LANGUAGES))
     docs = docs.select(*(c for c in docs.columns if c not in names))
-    schema = StructType([*docs.schema.fields, StructField(names[0], StringType()), StructField(names[1], DoubleType())])
+    for b in range(blocks):
+        part = profiles.where(F.pmod(F.xxhash64("lang"), F.lit(blocks)) == b) if blocks > 1 else profiles
+        docs = _judged(docs, Profiles([(r.lang, r.code, r["rank"]) for r in part.collect()], size), names)
+    return docs
+
+
+def _judged(docs: DataFrame, known: Profiles, names: tuple[str, str]) -> DataFrame:
+    """docs with the nearest of the known languages, or what an earlier block found if that is nearer (ties by name)."""
+    before = names[0] in docs.columns
+    schema = docs.schema if before else StructType([*docs.schema.fields, StructField(names[0], StringType()), StructField(names[1], DoubleType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole):
                 grams = Grams(batch.column(batch.schema.get_field_index("text")))
                 got = [known.judge(grams.of([r])) for r in range(batch.num_rows)]
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*batch.schema.names, *names])
+                columns, labels = batch.columns, batch.schema.names
+                if before:
+                    old = zip(batch.column(labels.index(names[0])).to_pylist(), batch.column(labels.index(names[1])).to_pylist(), strict=True)
+                    got = [min(x, y, key=lambda g: (g[0] == UNKNOWN, -g[1], g[0])) for x, y in zip(got, old, strict=True)]
+                    columns, labels = columns[:-2], labels[:-2]
+                yield pa.RecordBatch.from_arrays([*columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*labels, *names])
 
     return docs.mapInArrow(run, schema)
 

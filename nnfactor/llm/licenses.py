@@ -3,14 +3,19 @@
 The automaton holds every token substring of all templates. Each file is
 streamed through it, which gives the matching statistics: at every word the
 length of the longest match that ends there. Matches that cannot be extended
-are kept from `min_match` words on and chained, for each template, into
-increasing runs; a chain that covers enough of its template is a finding with
-a span of the file.
+are kept from `min_match` words on, at each of their places in a template, and
+chained for each template: the next match begins and ends later in both file and
+template, after at most `max_gap` other words in either, and words that two
+matches share count once. A chain that covers enough of its template is a
+finding with a span of the file; of findings that overlap the one that covers
+more stays.
 
 Only places where three consecutive words are a trigram of some template can
 lie in a match of three words, so the automaton runs over the stretches around
 such places; all others have matching statistics below three.
 
+A file with a base phrase scores 1, else the largest cover of its findings.
+
 Cases: a null text counts as empty (no words, labels '' and score 0); ties
 between chains go to the earlier start; repeated rows are scanned each on its
 own; an empty table gives no rows; other columns are ignored.
@@ -18,6 +23,7 @@ own; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import bisect
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,7 +36,7 @@ from nnfactor.llm.text_arrays import LOWER, NOT_ALNUM, hash_of, slices, spread,
 #: Phrases that always count, with their labels.
 BASE = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
 
-#: Well-known notices and grants of public licences, by label.
+#: Well-known notices and texts of public licences, by label.
 TEMPLATES = {
     "cc-by": ["licensed under cc by 4.0", "this work is licensed under a creative commons attribution 4.0 international license"],
     "cc-by-sa": ["licensed under cc by-sa 4.0", "this work is licensed under a creative commons attribution-sharealike 4.0 international license"],
@@ -38,17 +44,53 @@ TEMPLATES = {
     "cc0": ["to the extent possible under law the author has waived all copyright and related or neighboring rights to this work"],
     "mit": [
         "released under the mit license",
-        "permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"software\"), to deal in the software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the software, and to permit persons to whom the software is furnished to do so, subject to the following conditions",
+        """permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "software"),
+        to deal in the software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+        copies of the software, and to permit persons to whom the software is furnished to do so, subject to the following conditions""",
+        """the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software.
+        the software is provided "as is", without warranty of any kind, express or implied, including but not limited to the warranties of merchantability,
+        fitness for a particular purpose and noninfringement. in no event shall the authors or copyright holders be liable for any claim, damages or other liability,
+        whether in an action of contract, tort or otherwise, arising from, out of or in connection with the software or the use or other dealings in the software""",
     ],
     "apache-2.0": [
         "licensed under the apache license, version 2.0",
-        "you may not use this file except in compliance with the license. you may obtain a copy of the license at",
+        """licensed under the apache license, version 2.0 (the "license"); you may not use this file except in compliance with the license.
+        you may obtain a copy of the license at http://www.apache.org/licenses/license-2.0 unless required by applicable law or agreed to in writing,
+        software distributed under the license is distributed on an "as is" basis, without warranties or conditions of any kind, either express or implied.
+        see the license for the specific language governing permissions and limitations under the license""",
     ],
     "gpl-3": ["this work is licensed under the gnu general public license, version 3"],
-    "gpl": ["this program is free software: you can redistribute it and/or modify it under the terms of the gnu general public license as published by the free software foundation"],
-    "bsd": ["redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met"],
-    "isc": ["permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies"],
-    "mpl-2.0": ["this source code form is subject to the terms of the mozilla public license, v. 2.0"],
+    "gpl": [
+        """this program is free software: you can redistribute it and/or modify it under the terms of the gnu general public license as published by
+        the free software foundation, either version 3 of the license, or (at your option) any later version""",
+        """this program is distributed in the hope that it will be useful, but without any warranty; without even the implied warranty of
+        merchantability or fitness for a particular purpose. see the gnu general public license for more details""",
+    ],
+    "bsd": [
+        """redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:
+        redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.
+        redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation
+        and/or other materials provided with the distribution""",
+        """this software is provided by the copyright holders and contributors "as is" and any express or implied warranties, including, but not limited to,
+        the implied warranties of merchantability and fitness for a particular purpose are disclaimed""",
+    ],
+    "isc": [
+        """permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted,
+        provided that the above copyright notice and this permission notice appear in all copies""",
+    ],
+    "zlib": [
+        """this software is provided 'as-is', without any express or implied warranty. in no event will the authors be held liable for any damages
+        arising from the use of this software. permission is granted to anyone to use this software for any purpose, including commercial applications,
+        and to alter it and redistribute it freely, subject to the following restrictions""",
+    ],
+    "unlicense": [
+        """this is free and unencumbered software released into the public domain. anyone is free to copy, modify, publish, use, compile, sell, or distribute
+        this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means""",
+    ],
+    "mpl-2.0": [
+        """this source code form is subject to the terms of the mozilla public license, v. 2.0. if a copy of the mpl was not distributed with this file,
+        you can obtain one at http://mozilla.org/mpl/2.0/""",
+    ],
     "reserved": ["all rights reserved"],
 }
 
@@ -68,7 +110,7 @@ def tokens(text: str) -> list[bytes]:
 class SuffixAutomaton:
     """Generalised suffix automaton over several sequences of token numbers.
 
-    where[state] maps a sequence to the end of the state's first occurrence in it.
+    where[state] maps a sequence to the ends of all the state's occurrences in it.
     """
 
     def __init__(self, sequences: list[list[int]]):
@@ -77,11 +119,10 @@ class SuffixAutomaton:
             last = 0
             for at, token in enumerate(sequence):
                 last = self._extend(last, token)
-                self.where[last].setdefault(k, at)
+                self.where[last].setdefault(k, set()).add(at)
         for state in sorted(range(1, len(self.next)), key=lambda s: -self.length[s]):
-            for k, at in self.where[state].items():
-                up = self.where[self.link[state]]
-                up[k] = min(at, up.get(k, at))
+            for k, ends in self.where[state].items():
+                self.where[self.link[state]].setdefault(k, set()).update(ends)
 
     def _new(self, length: int, edges: dict[int, int]) -> int:
         self.next.append(edges)
@@ -147,33 +188,48 @@ class Scanner:
         at = np.minimum(np.searchsorted(self.known, hashes), len(self.known) - 1)
         return np.where(self.known[at] == hashes, self.order[at], -1)
 
-    def findings(self, ids: np.ndarray, first: int) -> list[dict]:
-        """Covered template spans in one stretch of known words that begins at word `first`."""
+    def matches(self, ids: np.ndarray) -> dict[int, list[tuple[int, int, int]]]:
+        """For each template the matches (start, place in the template, length) that cannot be extended, by their ends."""
         seen = list(self.automaton.statistics(ids.tolist()))
-        matches: dict[int, list[tuple[int, int, int]]] = {}
+        out: dict[int, list[tuple[int, int, int]]] = {}
         for i, (state, n) in enumerate(seen):
             if n >= self.min_match and (i + 1 == len(seen) or seen[i + 1][1] != n + 1):
-                for k, end in self.automaton.where[state].items():
-                    matches.setdefault(k, []).append((i - n + 1, end - n + 1, n))
-        out = []
-        for k, found in matches.items():
-            chains: list[tuple[int, int, int, int, int]] = []  # words covered, -start, file end, template end, start
-            for start, at, n in found:
-                best = (n, -start, start + n, at + n, start)
-                for covered, _, file_end, template_end, begun in reversed(chains):
-                    if file_end < start - self.max_gap:
-                        break  # matches come by their ends, so all earlier ones end too far before
-                    if file_end <= start and 0 <= at - template_end <= self.max_gap:
-                        best = max(best, (covered + n, -begun, start + n, at + n, begun))
-                chains.append(best)
-            good = [c for c in chains if c[0] >= self.min_cover * self.size[k]]
-            ended = -1
-            for covered, _, file_end, _, begun in sorted(good, key=lambda c: (c[4], -c[0])):
-                if begun >= ended:
-                    out.append({"label": self.label[k], "first": first + begun, "last": first + file_end - 1, "cover": min(1.0, covered / self.size[k])})
-                    ended = file_end
+                for k, ends in self.automaton.where[state].items():
+                    out.setdefault(k, []).extend((i - n + 1, end - n + 1, n) for end in sorted(ends))
+        return out
+
+    def chains(self, found: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
+        """For each match the best chain that ends with it: words covered, start and end in the file."""
+        best: list[tuple[int, int]] = []  # words covered, minus the start
+        out, first = [], 0
+        for i, (start, at, n) in enumerate(found):
+            while found[first][0] + found[first][2] < start - self.max_gap:
+                first += 1  # matches come by their ends, so all before end too far away
+            top = (n, -start)
+            for j in range(first, i):
+                s, a, m = found[j]
+                if s < start and a < at and s + m < start + n and a + m < at + n and at - a - m <= self.max_gap and start - s - m <= self.max_gap:
+                    both = max(0, s + m - start, a + m - at)
+                    if both < n:
+                        top = max(top, (best[j][0] + n - both, best[j][1]))
+            best.append(top)
+            out.append((top[0], -top[1], start + n))
         return out
 
+    def findings(self, ids: np.ndarray, first: int) -> list[dict]:
+        """Covered template spans in one stretch of known words that begins at word `first`."""
+        out = []
+        for k, found in self.matches(ids).items():
+            good = [c for c in self.chains(found) if c[0] >= self.min_cover * self.size[k]]
+            taken: list[tuple[int, int]] = []
+            for covered, begun, end in sorted(good, key=lambda c: (-c[0], c[1], c[2])):
+                at = bisect.bisect(taken, (begun, end))
+                if (at and taken[at - 1][1] > begun) or (at < len(taken) and taken[at][0] < end):
+                    continue
+                taken.insert(at, (begun, end))
+                out.append({"label": self.label[k], "first": first + begun, "last": first + end - 1, "cover": min(1.0, covered / self.size[k])})
+        return sorted(out, key=lambda s: (s["first"], s["label"]))
+
     def scan(self, text: pa.Array) -> list:
         buf, offsets = text_buffer(text)
         buf = LOWER[buf]
@@ -215,7 +271,7 @@ class Scanner:
                     for a, b in joined:
                         spans[r] += self.findings(ids[a:b], a - int(before[r]))
         labels = [sorted(base | {s["label"] for s in found}) for base, found in zip(base_labels, spans, strict=True)]
-        score = [max([0.0, *(s["cover"] for s in found)]) if found else (1.0 if base else 0.0) for base, found in zip(base_labels, spans, strict=True)]
+        score = [max([1.0 if base else 0.0, *(s["cover"] for s in found)]) for base, found in zip(base_labels, spans, strict=True)]
         found = n_base > 0
         return [
             pa.array(np.diff(before), pa.int64()),

@@ -332,7 +332,19 @@ def test_urls(spark):
     assert urls.judge(df.limit(0)).count() == 0
 
 
+def test_words_beside_seeds_are_learned(spark):
+    """A word that stands beside seeds blocks alone; words that clean pages have too do not; numbers in long paths add nothing."""
+    rows = [(i, f"https://casino-win{'' if i % 2 else '-shop'}.example.net/en/{i}.html") for i in range(60)] + [(100 + i, f"http://shop.ok{i % 7}.example.net/en/{i}?page=2") for i in range(200)]
+    long = "/".join(f"s{j}" for j in range(40))
+    rows += [(400 + i, f"http://{'casino' if i < 30 else 'calm'}.example.net/{long}") for i in range(60)]
+    rows += [(900, "http://win.example.net/en/5"), (901, "http://shop.example.net/en/5")]
+    got = {r.page_id: (r.verdict, r.by) for r in urls.judge(spark.createDataFrame(rows, "page_id long, url string")).collect()}
+    assert got[900] == ("block", "mined") and got[901] == ("allow", "default")
+    assert all(got[i] == ("block", "seed") for i in range(60)) and all(got[100 + i][0] == "allow" for i in range(200))
+    assert all(got[430 + i] == ("allow", "default") for i in range(30))
+
+
 def test_rules_of_three_tokens_are_kept(spark):
-    labelled = [(list(t), "block" if len(t) == 3 else "allow") for t in ("abc", "ab", "ac", "bc") for _ in range(20)]
-    rules = urls.mine(spark.createDataFrame(labelled, "tokens array<string>, label string")).collect()
+    labelled = [(list(t), len(t) == 3, i % 3 == 0) for t in ("abc", "ab", "ac", "bc") for i in range(30)]
+    rules = urls.mine(spark.createDataFrame(labelled, "tokens array<string>, blocked boolean, held boolean")).collect()
     assert [r.antecedent for r in rules] == [["a", "b", "c"]]

@@ -116,7 +116,8 @@ def test_matching_statistics(sequences, stream):
         if n:
             part = stream[i + 1 - n : i + 1]
             assert set(automaton.where[state]) == set(inside(part))
-            assert all(sequences[k][end - n + 1 : end + 1] == part for k, end in automaton.where[state].items())
+            assert all(sequences[k][end - n + 1 : end + 1] == part for k, ends in automaton.where[state].items() for end in ends)
+            assert all(end in automaton.where[state][k] for k, s in enumerate(sequences) for end in range(n - 1, len(s)) if s[end - n + 1 : end + 1] == part)
 
 
 def test_chains_cross_small_gaps():
@@ -126,6 +127,53 @@ def test_chains_cross_small_gaps():
     assert [(s["first"], s["last"]) for s in spans[0]] == [(0, 11)] and spans[1] == [] and spans[2] == []
 
 
+def test_repeated_phrases_and_altered_words():
+    """A phrase that a template has twice does not hide the rest of the file."""
+    words = "use of the software and sale of the software by users of the software is fine"
+    scanner = licenses.Scanner({"l": [words]}, 3, 0.8, 8)
+    changed = words.replace("sale", "xx").replace("fine", "bad")
+    [spans] = scanner.scan(pa.array([changed]))[-1].to_pylist()
+    assert [s["label"] for s in spans] == ["l"] and spans[0]["cover"] >= 0.8
+    full = licenses.Scanner(licenses.TEMPLATES, licenses.MIN_MATCH, licenses.MIN_COVER, licenses.MAX_GAP)
+    for label, texts in licenses.TEMPLATES.items():
+        for text in texts:
+            w = text.split()
+            for i in range(7, len(w), 15):
+                w[i] = "qqq"
+            if len(w) < 12:
+                continue
+            assert label in full.scan(pa.array([" ".join(w)]))[5].to_pylist()[0].split(",")
+
+
+@given(st.lists(st.integers(0, 2), min_size=4, max_size=8), st.lists(st.integers(0, 3), max_size=12), st.integers(0, 3))
+@settings(max_examples=120, deadline=None)
+def test_chains_equal_all_chains(template, stream, gap):
+    """The best chain that ends with a match is that of trying every chain."""
+    name = lambda x: "abcz"[x]
+    scanner = licenses.Scanner({"l": [" ".join(map(name, template))]}, 3, 0.8, gap)
+    numbers = scanner.numbers(np.array([licenses.hash_of(name(x).encode()) for x in stream], np.uint64))
+    found = scanner.matches(numbers).get(0, [])
+
+    def best(i):
+        start, at, n = found[i]
+        out = [(n, -start)]
+        for j, (s, a, m) in enumerate(found):
+            if s < start and a < at and s + m < start + n and a + m < at + n and start - s - m <= gap and at - a - m <= gap:
+                both = max(0, s + m - start, a + m - at)
+                if both < n:
+                    c = best(j)
+                    out.append((c[0] + n - both, c[1]))
+        return max(out)
+
+    assert [(c, -s) for c, s, _ in scanner.chains(found)] == [best(i) for i in range(len(found))]
+    places = {(i, j, n) for i in range(len(stream)) for j in range(len(template)) for n in range(3, 9) if len(stream) >= i + n and len(template) >= j + n and stream[i : i + n] == template[j : j + n]}
+    ends = {}
+    for i, j, n in places:
+        ends[i + n] = max(n, ends.get(i + n, 0))
+    longest = {(i, j, n) for i, j, n in places if ends[i + n] == n and ends.get(i + n + 1) != n + 1}
+    assert set(found) == longest
+
+
 def test_bpe(make_docs, texts, odd):
     library = tiktoken.Encoding("own", pat_str=bpe.pattern(), mergeable_ranks=bpe.read_ranks(bpe.rank_file()), special_tokens={})
     long = "\t ".join(list(texts.values())[:80]) + "a" * 40000 + " \x1c  b" + "  c " * 9000
@@ -180,6 +228,15 @@ def test_language_equals_brute_force(documents, texts, make_docs, odd):
         assert answers[i].lang_pred == best and answers[i].score == pytest.approx(1 - distance[best] / (300 * len(own)))
 
 
+def test_many_languages_in_blocks_and_ties(documents, monkeypatch):
+    profiles = language.learn(documents.where(~language.held_out(documents)))
+    twin = profiles.unionByName(profiles.selectExpr("concat('a', lang) lang", "code", "rank"))  # each language twice: ties go by name
+    one = {r.doc_id: (r.lang_pred, r.score) for r in language.predict(documents.limit(60), twin).collect()}
+    monkeypatch.setattr(language, "BLOCK_LANGUAGES", 2)
+    two = {r.doc_id: (r.lang_pred, r.score) for r in language.predict(documents.limit(60), twin).collect()}
+    assert one == two and all(x[0] == "und" or x[0][0] == "a" for x in one.values())
+
+
 def test_language_stage_rejects_noise_and_other_languages(spark, documents, sf):
     rng = random.Random(1)
     noise = [" ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(2, 10))) for _ in range(n)) for n in (10, 30, 300, 3000)]

@@ -6,9 +6,9 @@ neighbours in it. Depth adapts to the region: groups that share three values
 are candidates as they are where they are small, and where they are crowded the
 prefix grows to five and to eight values.
 
-Candidates are not all pairs of a group. First each set meets the smallest of
-its group at every depth and, in crowded regions, its next neighbours in the
-tree's order. What these confirmed links leave apart meets again: all pairs of
+Candidates are not all pairs of a group. First each set meets the first of its
+group at every depth and, in crowded regions, its next neighbour in the tree's
+order. What these confirmed links leave apart meets again: all pairs of
 different components within a small group, and in a crowded one the set that has
 most links so far. What is apart even then is compared as a whole: every pair of
 different components in a crowded group of three values, in blocks, by length
@@ -18,15 +18,18 @@ far less than their similarity asks for.
 A link is confirmed on the full shingle sets (64-bit shingle hashes).
 
 Equal sets are one node from the start, so thousands of copies cost one row
-each. Sets of candidates are made anew from the texts; the candidates' ids are
-broadcast for that only up to MOST_BROADCAST of them, beyond it they are joined
-by shuffle.
+each; nodes have numbers of their own, so ids that repeat with other texts keep
+apart. Pairs whose sizes rule a link out are dropped before any set moves. Sets
+of candidates are made anew from the texts; the candidates' ids are broadcast
+for that only up to MOST_BROADCAST of them, beyond it they are joined by
+shuffle. A set that very many pairs ask for is sent to several tasks.
 
 Cases: null text or no word: an empty set, linked with nothing, its own
 component; fewer words than a shingle: the whole sequence is one shingle; null
 id: the row's component is its class's smallest id, and it is kept only if all
 ids of its component are null; rows that repeat an id are judged each by its
-text; an empty table gives no rows; other columns are ignored.
+text; of rows that repeat id and text, and of several texts under one id, one
+row stays in keep_one(); an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -35,24 +38,24 @@ import math
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
-from nnfactor.llm.durable import checkpoint, load
+from nnfactor.llm.durable import MOST_BROADCAST, checkpoint, join_hot, load, shared
 from nnfactor.llm.text_arrays import LOWER, SPACE, mix, slices, text_buffer, word_hashes, word_spans
 
 TREES, DEPTH, LEVELS = 16, 8, (3, 5, 8)
 #: Groups of at most so many sets are compared pair by pair.
 SMALL_GROUP = 24
-#: Crowded groups are ordered in parts of about so many sets.
-MOST_ORDERED = 2048
 #: Crowded groups are compared as a whole in blocks of about so many sets.
 BLOCK_SETS = 512
 #: Chance that the signatures of a pair at the limit agree too little for it to be tried.
 MISS = 1e-9
-#: Ids that may be broadcast (8 bytes each, some tens of MB as a hashed relation).
-MOST_BROADCAST = 1_000_000
+#: Pairs that ask for one set in one task.
+MOST_PAIRS = 4096
 #: Shingles that one block of MinHash values is made from.
 BLOCK = 2048
 
@@ -111,17 +114,19 @@ def measure(docs: DataFrame, k: int) -> DataFrame:
 
 
 def full_sets(docs: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
-    """node and its shingle set (binary) for the documents whose id is in nodes."""
+    """node and its shingle set (binary), from the texts of the documents that nodes (node, doc, hi, lo) name."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole):
-                sets = [s.tobytes() for s in shingle_sets(batch.column(1), k)]
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["node", "members"])
+                sets = [s.tobytes() for s in shingle_sets(batch.column(0), k)]
+                digest = np.frombuffer(b"".join(xxhash.xxh3_128_digest(s) for s in sets), "<i8").reshape(-1, 2)
+                first = np.unique(digest, axis=0, return_index=True)[1]  # copies side by side are sent once
+                yield pa.RecordBatch.from_arrays([*(pa.array(digest[first, i]) for i in (0, 1)), pa.array([sets[i] for i in first], pa.binary())], names=["hi", "lo", "members"])
 
-    few = nodes.count() <= MOST_BROADCAST
-    rows = docs.selectExpr("cast(doc_id as long) node", "text").join(F.broadcast(nodes) if few else nodes, "node", "left_semi")
-    return rows.select("node", "text").mapInArrow(run, "node long, members binary")
+    rows = docs.selectExpr("cast(doc_id as long) doc", "text").join(shared(nodes.select("doc").distinct()), "doc", "left_semi")
+    found = rows.select("text").mapInArrow(run, "hi long, lo long, members binary").join(shared(nodes.select("node", "hi", "lo")), ["hi", "lo"])
+    return found.groupBy("node").agg(F.first("members").alias("members"))
 
 
 def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -135,12 +140,14 @@ def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                 if percent * max(len(x), len(y)) > 100 * min(len(x), len(y)):
                     continue
                 both = np.sort(np.concatenate([x, y]), kind="stable")
-                shared = int((both[1:] == both[:-1]).sum())
-                keep[i] = 100 * shared >= percent * (len(x) + len(y) - shared)
+                shared_ = int((both[1:] == both[:-1]).sum())
+                keep[i] = 100 * shared_ >= percent * (len(x) + len(y) - shared_)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(keep)), batch.column(1).filter(pa.array(keep))], names=["a", "b"])
 
     left, right = sets.select(F.col("node").alias("a"), F.col("members").alias("left")), sets.select(F.col("node").alias("b"), F.col("members").alias("right"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "left", "right").mapInArrow(run, "a long, b long")
+    pairs = checkpoint(pairs)
+    met = join_hot(join_hot(pairs, right, "b", "a", MOST_PAIRS), left, "a", "b", MOST_PAIRS)
+    return met.select("a", "b", "left", "right").mapInArrow(run, "a long, b long")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -167,26 +174,72 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def _crowd(rows: DataFrame, depth: int) -> DataFrame:
-    """Rows (tree, key, node) that share a prefix of `depth` values with others: with prefix, group size and smallest node."""
-    rows = rows.select("tree", "key", "node", F.expr(f"substring(key, 1, {2 * depth})").alias("prefix"))
+    """Rows (tree, key, node, size) that share a prefix of `depth` values with others: with prefix, group size and first node."""
+    rows = rows.select("tree", "key", "node", "size", F.expr(f"substring(key, 1, {2 * depth})").alias("prefix"))
     # written, so that the join below reads two plain shuffles and a crowded prefix can be split over tasks
-    groups = checkpoint(rows.groupBy("tree", "prefix").agg(F.count("*").alias("n"), F.min("node").alias("pivot")).where("n > 1"))
+    groups = checkpoint(rows.groupBy("tree", "prefix").agg(F.count("*").alias("n"), F.min(F.struct("node", "size")).alias("pivot")).where("n > 1"))
     return rows.join(groups, ["tree", "prefix"])
 
 
-def _ordered(a: str, b: str) -> list:
-    return [F.least(a, b).alias("a"), F.greatest(a, b).alias("b")]
+def _pairs(rows: DataFrame, a: str, b: str, percent: int) -> DataFrame:
+    """Pairs (a, b), the smaller number first, of two columns of structs (node, size) whose sizes allow a link."""
+    some = rows.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x.node <> y.node")
+    some = some.where(percent * F.greatest("x.size", "y.size") <= 100 * F.least("x.size", "y.size"))
+    return some.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b"))
 
 
 def candidate_groups(sets: DataFrame) -> list[DataFrame]:
     """For each level the rows of groups, deeper ones only for regions that are crowded above."""
-    trees = sets.select("node", "sig", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree")).select("tree", "node", F.expr(f"substring(sig, tree * {2 * DEPTH} + 1, {2 * DEPTH})").alias("key"))
+    trees = sets.select("node", "size", "sig", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree")).select("tree", "node", "size", F.expr(f"substring(sig, tree * {2 * DEPTH} + 1, {2 * DEPTH})").alias("key"))
     levels = [checkpoint(_crowd(trees, LEVELS[0]))]
     for depth in LEVELS[1:]:
         levels.append(checkpoint(_crowd(levels[-1].where(F.col("n") > SMALL_GROUP), depth)))
     return levels
 
 
+def beside(rows: DataFrame, depth: int) -> DataFrame:
+    """Neighbours in the order of each tree's keys that share `depth` values, as structs x and y.
+
+    The order is dealt over tasks by ranges; the last row of each task meets the first of the next.
+    """
+    order = ["tree", "key", "node"]
+    schema = "x struct<node:long,size:long>, y struct<node:long,size:long>, task int, last boolean, tree int, prefix binary"
+    pair = pa.struct([("node", pa.int64()), ("size", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        task, end, opened = TaskContext.get().partitionId(), None, False
+
+        def edge(row: tuple, last: bool) -> pa.RecordBatch:
+            tree, prefix, node, size = row
+            one = pa.array([{"node": node, "size": size}], pair)
+            return pa.RecordBatch.from_arrays([one, pa.nulls(1, pair), pa.array([task], pa.int32()), pa.array([last]), pa.array([tree], pa.int32()), pa.array([prefix], pa.binary())], names=names)
+
+        names = ["x", "y", "task", "last", "tree", "prefix"]
+        for b in batches:
+            if not b.num_rows:
+                continue
+            tree, node, size = (b.column(i).to_pylist() for i in (0, 2, 3))
+            prefix = [k[: 2 * depth] for k in b.column(1).to_pylist()]
+            here = list(zip(tree, prefix, node, size, strict=True))
+            if not opened:
+                yield edge(here[0], False)
+                opened = True
+            chain = here if end is None else [end, *here]
+            met = [(x, y) for x, y in zip(chain, chain[1:], strict=False) if x[:2] == y[:2]]
+            end, n = here[-1], len(met)
+            sides = [pa.array([{"node": m[i][2], "size": m[i][3]} for m in met], pair) for i in (0, 1)]
+            yield pa.RecordBatch.from_arrays([*sides, pa.nulls(n, pa.int32()), pa.nulls(n, pa.bool_()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary())], names=names)
+        if end is not None:
+            yield edge(end, True)
+
+    sorted_ = rows.select(*order, "size").repartitionByRange(*order).sortWithinPartitions(*order)
+    found = checkpoint(sorted_.select("tree", "key", "node", "size").mapInArrow(run, schema))
+    edges = found.where("task is not null")  # two a task
+    next_ = F.struct(*(F.lead(c).over(W.orderBy("task", "last")).alias(c) for c in ("x", "task", "tree", "prefix")))
+    across = edges.withColumn("next", next_).where("last and next.tree = tree and next.prefix = prefix").select("x", F.col("next.x").alias("y"))
+    return found.where("task is null").select("x", "y").unionByName(across)
+
+
 def _union(parts: list[DataFrame]) -> DataFrame:
     out = parts[0]
     for p in parts[1:]:
@@ -260,30 +313,28 @@ def left_pairs(rows: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFrame:
     """Confirmed links (a, b) between nodes that give the components of the similarity graph."""
     levels = candidate_groups(sets)
-    members = checkpoint(full_sets(docs, levels[0].select("node").distinct(), k))
-    stars = [x.where("node <> pivot").select(*_ordered("node", "pivot")) for x in levels]
-    part = F.pmod(F.xxhash64("node"), F.ceil(F.col("n") / MOST_ORDERED))
-    order = W.partitionBy("tree", "prefix", part).orderBy("key", "node")
-    beside = levels[1].withColumn("next", F.lead("node").over(order)).where("next is not null").select(*_ordered("node", "next"))
-    first = checkpoint(confirm(_union([*stars, beside]).distinct(), members, percent))
+    nodes = checkpoint(sets.join(levels[0].select("node").distinct(), "node", "left_semi").select("node", "doc", "hi", "lo"))
+    members = checkpoint(full_sets(docs, nodes, k))
+    stars = [_pairs(x.withColumn("own", F.struct("node", "size")), "own", "pivot", percent) for x in levels]
+    first = checkpoint(confirm(_union([*stars, _pairs(beside(levels[1], LEVELS[1]), "x", "y", percent)]).distinct(), members, percent))
 
     comp = components(first)
     named = [x.join(comp, "node", "left").withColumn("comp", F.coalesce("comp", "node")).withColumn("level", F.lit(i)) for i, x in enumerate(levels)]
     group = ["level", "tree", "prefix"]
-    rows = checkpoint(_union(named).select(*group, "n", "node", "comp"))
+    rows = checkpoint(_union(named).select(*group, "n", "comp", F.struct("node", "size").alias("own")))
     split = checkpoint(rows.groupBy(*group).agg(F.min("comp").alias("c"), F.max("comp").alias("d")).where("c <> d"))
     left = checkpoint(rows.join(split, group))
-    small = left.where(F.col("n") <= SMALL_GROUP).select(*group, "node", "comp")
-    pairs = small.alias("x").join(small.alias("y"), group).where("x.node < y.node and x.comp <> y.comp").select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
+    small = left.where(F.col("n") <= SMALL_GROUP).select(*group, "comp", "own")
+    pairs = _pairs(small.alias("x").join(small.alias("y"), group).where("x.own.node < y.own.node and x.comp <> y.comp").select(F.col("x.own").alias("p"), F.col("y.own").alias("q")), "p", "q", percent)
     crowded = left.where(F.col("n") > SMALL_GROUP)
     degree = first.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("degree"))
-    linked = crowded.join(degree, "node", "left").withColumn("degree", F.coalesce("degree", F.lit(0)))
-    hub = checkpoint(linked.groupBy(*group).agg(F.max(F.struct("degree", "node", "comp")).alias("h")).select(*group, F.col("h.node").alias("hub"), F.col("h.comp").alias("hub_comp")))
-    more = crowded.join(hub, group).where("comp <> hub_comp").select(*_ordered("node", "hub"))
+    linked = crowded.withColumn("node", F.col("own.node")).join(degree, "node", "left").withColumn("degree", F.coalesce("degree", F.lit(0)))
+    hub = checkpoint(linked.groupBy(*group).agg(F.max(F.struct("degree", "own", "comp")).alias("h")).select(*group, F.col("h.own").alias("hub"), F.col("h.comp").alias("hub_comp")))
+    more = _pairs(crowded.join(hub, group).where("comp <> hub_comp"), "own", "hub", percent)
     second = checkpoint(confirm(pairs.unionByName(more).distinct(), members, percent))
 
     links = first.unionByName(second)
-    wide = crowded.where("level = 0").select("tree", "prefix", "node")
+    wide = crowded.where("level = 0").select("tree", "prefix", F.col("own.node").alias("node"))
     if wide.isEmpty():
         return links
     wide = wide.join(components(links), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
@@ -293,29 +344,55 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """Per row: doc_id, n_shingles, component_id (smallest doc_id reachable over links) and kept."""
+    return _judged(docs, k, percent).drop("hi", "lo")
+
+
+def _judged(docs: DataFrame, k: int, percent: int) -> DataFrame:
     rows = checkpoint(measure(docs, k))
     some = rows.where("hi is not null")
-    sets = checkpoint(some.groupBy("hi", "lo").agg(F.min("doc_id").alias("node"), F.first("n_shingles").alias("size"), F.first("sig").alias("sig")))
-    links = find_links(docs, sets.where("node is not null").select("node", "size", "sig"), k, percent)
-    comp = components(links)
-    classes = sets.select("hi", "lo", "node").join(comp, "node", "left").select("hi", "lo", F.coalesce("comp", "node").alias("component_id"))
-    judged = some.join(classes, ["hi", "lo"]).select("doc_id", "n_shingles", "component_id")
-    alone = rows.where("hi is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    sets = some.groupBy("hi", "lo").agg(F.min("doc_id").alias("doc"), F.first("n_shingles").alias("size"), F.first("sig").alias("sig"))
+    sets = checkpoint(sets.withColumn("node", F.monotonically_increasing_id()))  # written, so numbers stay
+    links = find_links(docs, sets.where("doc is not null"), k, percent)
+    named = sets.select("hi", "lo", "doc", "node").join(components(links), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    named = checkpoint(named.select("hi", "lo", "doc", "comp"))
+    least = named.groupBy("comp").agg(F.min("doc").alias("component_id"))
+    classes = named.join(least, "comp").select("hi", "lo", "component_id")
+    judged = some.join(classes, ["hi", "lo"]).select("doc_id", "n_shingles", "component_id", "hi", "lo")
+    alone = rows.where("hi is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"), "hi", "lo")
     return judged.unionByName(alone).withColumn("kept", F.expr("doc_id <=> component_id"))
 
 
 def keep_one(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of docs with one document of each component; of rows with one doc_id the first stays."""
-    judged = checkpoint(near_duplicates(docs, k, percent))
-    gone = judged.where("not kept").select("doc_id").distinct()
-    few = gone.count() <= MOST_BROADCAST
-    rest = docs.join(F.broadcast(gone) if few else gone, "doc_id", "left_anti")
-    again = judged.where("kept").groupBy("doc_id").count().where("count > 1").select("doc_id")
-    n_again = again.count()
-    if not n_again:
-        return rest
-    again = F.broadcast(again) if n_again <= MOST_BROADCAST else again
-    return rest.join(again, "doc_id", "left_anti").unionByName(rest.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"]))
+    """The rows of docs with one document of each component.
+
+    Rows whose id is null or stands on several rows are told by their sets: one
+    row stays for each id and set that is kept.
+    """
+    judged = checkpoint(_judged(docs, k, percent))
+    odd = checkpoint(judged.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"))
+    gone = judged.where("not kept and doc_id is not null").select("doc_id").join(shared(odd), "doc_id", "left_anti")
+    plain = docs.join(shared(checkpoint(gone)), "doc_id", "left_anti")
+    if odd.isEmpty() and judged.where("doc_id is null").isEmpty():
+        return plain
+    plain = plain.where("doc_id is not null").join(shared(odd), "doc_id", "left_anti")
+    name = lambda hi, lo: F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.coalesce(hi, F.lit(0)), F.coalesce(lo, F.lit(0)))
+    kept = judged.where("kept").select(name(F.col("hi"), F.col("lo")).alias("_key")).distinct()
+    rest = docs.join(shared(odd), "doc_id", "left_semi").select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    rest = rest.withColumn("_set", _digests(k)("text")).withColumn("_key", name(F.col("_set.hi"), F.col("_set.lo")))
+    return plain.select(*docs.columns).unionByName(rest.join(shared(checkpoint(kept)), "_key", "left_semi").dropDuplicates(["_key"]).select(*docs.columns))
+
+
+def _digests(k: int):
+    """A text's set digest, as measure() gives it (0, 0 for an empty set)."""
+
+    @F.pandas_udf("hi long, lo long")
+    def digest(text: pd.Series) -> pd.DataFrame:
+        sets = shingle_sets(pa.array(text, pa.string()), k)
+        found = np.frombuffer(b"".join(xxhash.xxh3_128_digest(s.tobytes()) for s in sets), "<i8").reshape(-1, 2).copy()
+        found[[not len(s) for s in sets]] = 0
+        return pd.DataFrame(found, columns=["hi", "lo"])
+
+    return digest
 
 
 def op9_lsh_forest_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -107,6 +107,43 @@ def test_near_duplicates_odd_rows(spark, make_docs):
     assert sorted(r.doc_id for r in kept.where("doc_id is not null").collect()) == [5, 9] and kept.columns == docs.columns
 
 
+def test_one_id_on_several_texts(make_docs):
+    """Texts under one id are nodes of their own, and each row is judged by its text."""
+    a, b = " ".join(f"a{i}" for i in range(60)), " ".join(f"b{i}" for i in range(60))
+    docs = make_docs([a, a, b, b, "q r s t u v"], ids=[3, 5, 5, 9, None])
+    got = sorted(((r.doc_id or 0, r.component_id) for r in near_dedup.near_duplicates(docs).collect()), key=str)
+    assert got == [(0, None), (3, 3), (5, 3), (5, 5), (9, 5)]
+    kept = sorted((r.doc_id or 0, r.text[0]) for r in near_dedup.keep_one(docs).collect())
+    assert kept == [(0, "q"), (3, "a"), (5, "b")]
+
+
+def test_neighbours_in_order(spark, monkeypatch):
+    """Rows that follow one another in a tree and share the prefix meet, over the bounds of tasks too."""
+    rows = [(t, bytes([t, i // 7, 0, 0, 0, 0, 0, 0, 0, 0, i % 251, 0]), 100 * t + i, 10) for t in (1, 2) for i in range(200)]
+    df = spark.createDataFrame(rows, "tree int, key binary, node long, size long").repartition(5)
+    got = {(r.x.node, r.y.node) for r in near_dedup.beside(df, 5).collect()}
+    order = sorted(rows)
+    assert got == {(x[2], y[2]) for x, y in zip(order, order[1:], strict=False) if x[0] == y[0] and x[1][:10] == y[1][:10]}
+
+
+def test_crowd_of_thousands(make_docs):
+    """3,000 near copies of two texts and 400 variants that are near only some of them: components as by brute force."""
+    rng, texts = random.Random(11), []
+    for base in ("m", "n"):
+        words_ = [f"{base}{i}" for i in range(60)]
+        for _ in range(1500):
+            w = list(words_)
+            for _ in range(rng.choice([0, 1, 1, 2])):
+                w[rng.randrange(60)] = f"z{rng.randrange(10**7)}"
+            texts.append(" ".join(w))
+    for i in range(400):
+        at = rng.randrange(50)
+        texts.append(" ".join([f"m{j}" for j in range(at)] + [f"y{i}x{j}" for j in range(rng.randrange(2, 9))] + [f"m{j}" for j in range(at + 8, 60)]))
+    sample = dict(enumerate(texts))
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_dedup.near_duplicates(make_docs(texts), 3, 85).collect()}
+    assert got == brute_components(sample, 3, 85)
+
+
 def test_components(spark):
     links = spark.createDataFrame([(1, 2), (2, 3), (3, 4), (9, 8), (8, 7), (20, 21), (21, 20)], "a long, b long")
     got = {r.node: r.comp for r in near_dedup.components(links).collect()}

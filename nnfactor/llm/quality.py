@@ -1,21 +1,24 @@
 """Quality rules with risk-controlled thresholds.
 
-Each rule is a score of a document in [0, 1], high for junk. Labelled documents
-are the holdout: no score is trained, so every labelled row may test cutoffs.
-For a stratum (language) and a rule, the null hypothesis of a cutoff is that it
-rejects more than `max_false` of the good documents; the exact binomial tail of
-the rejected good ones is its p-value. Cutoffs of one rule are tested from the
-most cautious on and testing stops at the first that fails (fixed sequence),
-and the error `delta` is shared by all strata and rules (Bonferroni), so with
-probability 1 - delta no cutoff in use rejects more than `max_false` of the
-good documents of its stratum. Among the certified cutoffs the one with the
-best net gain is taken: rejected bad ones less `price` for each good one. A
-rule without a certified gain is off in that stratum.
+Each rule is a score of a document in [0, 1], high for junk. The labelled texts,
+each counted once however often it repeats, are dealt into two halves by hash.
+On one half every rule gets its cutoff within a stratum (language): the one with
+the best net gain, rejected bad texts less `price` for each good one. The rules
+of a stratum are then put in order of their gain.
+
+The other half is the holdout. The hypothesis on test is that a stratum's first
+so many rules together reject more than `max_false` of its good documents; the
+exact binomial tail of the good ones that any of them rejects is its p-value.
+Rules are added as long as that is refuted (a fixed sequence), and the error
+`delta` is shared by all strata (Bonferroni). So with probability 1 - delta the
+rules in use, taken together, reject no more than `max_false` of the good
+documents of any stratum.
 
 Cases: null or empty text has no words and fails the base rule; a null language
 is a stratum of its own; several labels of one document count as their worst;
-labels without a document are ignored; without enough labels only the base rule
-rejects; repeated rows are judged each on its own; an empty table gives no
+a text counts once however many labelled rows have it, as its worst; labels
+without a document are ignored; without enough labels only the base rule
+rejects; ties in gain go to the rule that stands first; repeated rows are judged each on its own; an empty table gives no
 rows; other columns are ignored.
 """
 
@@ -29,7 +32,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from nnfactor.llm.durable import checkpoint, load
+from nnfactor.llm.durable import MOST_BROADCAST, checkpoint, load, shared
 from nnfactor.llm.text_arrays import SPACE, mix, slices, spread, sums, text_buffer, word_hashes, word_spans
 
 WINDOW, MIN_WORDS, MAX_REPEAT_PERCENT = 8, 20, 30
@@ -38,11 +41,11 @@ RULES = ("symbols", "capitals", "dup_lines", "repeats", "stutter")
 #: Cutoffs are multiples of 1 / GRID.
 GRID = 200
 MAX_FALSE, DELTA, PRICE = 0.02, 0.1, 20
+#: Part of max_false that one rule may use where its cutoff is chosen, so that several pass the holdout together.
+RULE_SHARE = 0.25
 #: A rule has to reject so many bad documents, and one more for each STEP bins that its cutoff is lowered,
 #: so that single ones do not draw it towards the good.
 LEAST_GAIN, STEP = 3, 20
-#: Strata with thresholds are at most so many; each needs some hundred labels.
-MOST_STRATA = 10_000
 
 _SYMBOL, _UPPER, _LETTER = np.zeros(256, bool), np.zeros(256, bool), np.zeros(256, bool)
 _SYMBOL[[ord(c) for c in "#*$%&|<>"]] = True
@@ -51,7 +54,7 @@ _BLANKS = b" \t\n\x0b\x0c\r"
 _MIXERS = mix(np.arange(1, WINDOW + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
-SCHEMA = "doc_id long, stratum string, " + ", ".join(f"{c} long" for c in COUNTS) + ", " + ", ".join(f"s_{r} double" for r in RULES)
+SCHEMA = "doc_id long, stratum string, digest long, " + ", ".join(f"{c} long" for c in COUNTS) + ", " + ", ".join(f"s_{r} double" for r in RULES)
 
 
 def repeated_words(hashes: np.ndarray, rows: np.ndarray, before: np.ndarray) -> np.ndarray:
@@ -124,16 +127,16 @@ def measure_arrays(text: pa.Array) -> dict[str, np.ndarray]:
 
 
 def measure(docs: DataFrame, stratum: str = "lang") -> DataFrame:
-    """doc_id, stratum, the counts and the score s_<rule> of every rule, for each row."""
-    names = ["doc_id", "stratum", *COUNTS, *(f"s_{r}" for r in RULES)]
+    """doc_id, stratum, digest of the text, the counts and the score s_<rule> of every rule, for each row."""
+    names = ["doc_id", "stratum", "digest", *COUNTS, *(f"s_{r}" for r in RULES)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole):
-                got = measure_arrays(batch.column(2))
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(got[n]) for n in names[2:])], names=names)
+                got = measure_arrays(batch.column(3))
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), *(pa.array(got[n]) for n in names[3:])], names=names)
 
-    return docs.selectExpr("cast(doc_id as long) doc_id", f"cast({stratum} as string) stratum", "text").mapInArrow(run, SCHEMA)
+    return docs.selectExpr("cast(doc_id as long) doc_id", f"cast({stratum} as string) stratum", "xxhash64(text) digest", "text").mapInArrow(run, SCHEMA)
 
 
 def binomial_tail(x: int, n: int, p: float) -> float:
@@ -144,88 +147,108 @@ def binomial_tail(x: int, n: int, p: float) -> float:
     return min(1.0, math.fsum(math.exp(log(k)) for k in range(x + 1)))
 
 
-def cutoff(good: np.ndarray, bad: np.ndarray, max_false: float, error: float, price: float) -> int | None:
-    """The bin from which a rule rejects, given good and bad documents by bin; None: the rule is off."""
+def cutoff(good: np.ndarray, bad: np.ndarray, most_false: float, price: float) -> tuple[int, float] | None:
+    """The bin from which a rule rejects and its net gain, given good and bad texts by bin; None: the rule is off."""
     n, x, y, best, gain = int(good.sum()), 0, 0, None, 0.0
     for at in range(len(good) - 1, 0, -1):  # a score of 0 is never a ground for rejection
         x, y = x + int(good[at]), y + int(bad[at])
-        if n == 0 or x > max_false * n or binomial_tail(x, n, max_false) > error:
+        if n == 0 or x > most_false * n:
             break
         far = 0 if best is None else (best - at) / STEP
         if y - price * x > gain and y - price * x >= gain + far:
             best, gain = at, y - price * x
-    return best if gain >= LEAST_GAIN else None
+    return (best, gain) if gain >= LEAST_GAIN else None
 
 
-def thresholds(measured: DataFrame, labels: DataFrame, max_false: float = MAX_FALSE, delta: float = DELTA, price: float = PRICE) -> DataFrame:
-    """stratum, rule, cutoff (score from which the rule rejects) for each certified rule."""
+def certified(rejected: list[int], n: int, max_false: float, error: float) -> int:
+    """How many rules may be used, given how many of n good holdout texts the first, the first two, .. reject."""
+    for i, x in enumerate(rejected):
+        if n == 0 or binomial_tail(x, n, max_false) > error:
+            return i
+    return len(rejected)
+
+
+def labelled(measured: DataFrame, labels: DataFrame) -> DataFrame:
+    """Labelled texts that the base rule keeps, each once in a stratum: its scores, whether it is good, and whether it is in the holdout."""
     label = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("good"))
-    scores = F.explode(F.array(*(F.struct(F.lit(r).alias("rule"), F.least(F.lit(GRID), F.floor(F.col(f"s_{r}") * GRID)).cast("int").alias("bin")) for r in RULES)))
-    counts = (
-        measured.where(f"n_words >= {MIN_WORDS} and 100 * n_repeat_words <= {MAX_REPEAT_PERCENT} * n_words")
-        .join(label, "doc_id")
-        .select("stratum", "good", scores.alias("s"))
-        .groupBy("stratum", "s.rule", "s.bin")
-        .agg(F.sum((F.col("good") > 0).cast("long")).alias("good"), F.sum((F.col("good") <= 0).cast("long")).alias("bad"))
-    )
-    # a stratum can only be certified with so many good documents, which bounds the number of hypotheses
+    rows = measured.where(f"n_words >= {MIN_WORDS} and 100 * n_repeat_words <= {MAX_REPEAT_PERCENT} * n_words").join(shared(label), "doc_id")
+    scores = [F.first(f"s_{r}").alias(f"s_{r}") for r in RULES]
+    return rows.groupBy("stratum", "digest").agg((F.min("good") > 0).alias("good"), *scores).withColumn("held", F.col("digest") % 2 == 0)
+
+
+def thresholds(measured: DataFrame, labels: DataFrame, max_false: float = MAX_FALSE, delta: float = DELTA, price: float = PRICE) -> DataFrame:
+    """stratum, rule, cutoff (score from which the rule rejects) of the rules in use."""
+    texts = checkpoint(labelled(measured, labels))
+    each = F.explode(F.array(*(F.struct(F.lit(r).alias("rule"), F.col(f"s_{r}").alias("score")) for r in RULES)))
+    rows = texts.select("stratum", "digest", "good", "held", each.alias("s")).select("*", "s.rule", "s.score")
+    bin_ = F.least(F.lit(GRID), F.floor(F.col("score") * GRID)).cast("int").alias("bin")
+    counts = rows.where("not held").groupBy("stratum", "rule", bin_).agg(F.sum(F.col("good").cast("long")).alias("good"), F.sum((~F.col("good")).cast("long")).alias("bad"))
+
+    def choose(pdf: pd.DataFrame) -> pd.DataFrame:
+        found = []
+        for rule in RULES:
+            mine = pdf[pdf.rule == rule]
+            good, bad = np.zeros(GRID + 1, np.int64), np.zeros(GRID + 1, np.int64)
+            good[mine.bin], bad[mine.bin] = mine.good, mine.bad
+            if (got := cutoff(good, bad, RULE_SHARE * max_false, price)) is not None:
+                found.append((pdf.stratum.iloc[0], rule, got[0] / GRID, got[1]))
+        found.sort(key=lambda r: -r[3])
+        return pd.DataFrame([(*r[:3], i + 1) for i, r in enumerate(found)], columns=["stratum", "rule", "cutoff", "place"])
+
+    chosen = checkpoint(counts.groupBy("stratum").applyInPandas(choose, "stratum string, rule string, cutoff double, place int"))
+    good = texts.where("held and good").groupBy("stratum").agg(F.count("*").alias("n"))
+    sizes = checkpoint(good.join(chosen.select(F.col("stratum").alias("s"), "place"), F.expr("stratum <=> s")).groupBy("stratum", "n").agg(F.max("place").alias("places")))
+    # a stratum can only be certified with so many good texts, which bounds the number of hypotheses
     least = math.ceil(math.log(delta) / math.log1p(-max_false))
-    counts = checkpoint(counts)
-    tested = counts.groupBy("stratum", "rule").agg(F.sum("good").alias("n")).where(F.col("n") >= least)
-    n_tests = max(1, tested.count())
+    sizes = sizes.where(F.col("n") >= least)
+    n_tests = max(1, sizes.count())
+    hit = rows.where("held and good").alias("r").join(shared(chosen).alias("c"), F.expr("r.stratum <=> c.stratum and r.rule = c.rule and r.score >= c.cutoff"))
+    first = hit.groupBy("r.stratum", "r.digest").agg(F.min("c.place").alias("place")).groupBy("stratum", "place").agg(F.count("*").alias("x"))
+    sums = sizes.alias("z").join(first.alias("f"), F.expr("z.stratum <=> f.stratum"), "left").select("z.stratum", "n", "places", F.coalesce("f.place", F.lit(1)).alias("place"), F.coalesce("x", F.lit(0)).alias("x"))
 
     def test(pdf: pd.DataFrame) -> pd.DataFrame:
-        good, bad = np.zeros(GRID + 1, np.int64), np.zeros(GRID + 1, np.int64)
-        good[pdf.bin], bad[pdf.bin] = pdf.good, pdf.bad
-        at = cutoff(good, bad, max_false, delta / n_tests, price)
-        rows = [] if at is None else [(pdf.stratum.iloc[0], pdf.rule.iloc[0], at / GRID)]
-        return pd.DataFrame(rows, columns=["stratum", "rule", "cutoff"])
+        x = np.zeros(int(pdf.places.iloc[0]) + 1, np.int64)
+        x[pdf.place] = pdf.x
+        used = certified(np.cumsum(x[1:]).tolist(), int(pdf.n.iloc[0]), max_false, delta / n_tests)
+        return pd.DataFrame({"stratum": [pdf.stratum.iloc[0]], "used": [used]})
 
-    return counts.groupBy("stratum", "rule").applyInPandas(test, "stratum string, rule string, cutoff double")
+    used = sums.groupBy("stratum").applyInPandas(test, "stratum string, used int")
+    return chosen.alias("c").join(used.alias("u"), F.expr("c.stratum <=> u.stratum and c.place <= u.used")).select("c.stratum", "rule", "cutoff")
 
 
-def _held(rules: DataFrame) -> list:
-    found = rules.limit(MOST_STRATA * len(RULES) + 1).collect()
-    if len(found) > MOST_STRATA * len(RULES):
-        raise ValueError("too many strata to hold their thresholds; choose a coarser stratum")
-    return found
+def limits(found: DataFrame) -> DataFrame:
+    """One row for each stratum with rules: _stratum, and _limit_<rule> or null."""
+    wide = found.groupBy(F.col("stratum").alias("_stratum")).agg(*(F.min(F.when(F.col("rule") == r, F.col("cutoff"))).alias(f"_limit_{r}") for r in RULES))
+    return shared(checkpoint(wide))
 
 
 def judge(docs: DataFrame, labels: DataFrame, stratum: str = "lang", **risk) -> DataFrame:
     """Per row: doc_id, the counts, base_failed, kept and failed_rules (array of rule names)."""
     measured = checkpoint(measure(docs, stratum))
-    found = _held(thresholds(measured, labels, **risk))
+    found = measured.join(limits(thresholds(measured, labels, **risk)), F.expr("stratum <=> _stratum"), "left")
     base = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
-    by_rule: dict[str, list] = {r: [x for x in found if x.rule == r] for r in RULES}
-    hits = []
-    for rule, rows in by_rule.items():
-        if not rows:
-            continue
-        limit = F.element_at(F.create_map(*(F.lit(v) for x in rows if x.stratum is not None for v in (x.stratum, x.cutoff))), F.col("stratum")) if any(x.stratum is not None for x in rows) else F.lit(None).cast("double")
-        none = next((x.cutoff for x in rows if x.stratum is None), None)
-        limit = F.when(F.col("stratum").isNull(), F.lit(none).cast("double")).otherwise(limit)
-        hits.append(F.when(F.col(f"s_{rule}") >= limit, F.lit(rule)))
-    failed = F.array_compact(F.array(*hits)) if hits else F.array().cast("array<string>")
-    return measured.select("doc_id", *COUNTS, base.alias("base_failed"), (~base & (F.size(failed) == 0)).alias("kept"), failed.alias("failed_rules"))
+    failed = F.array_compact(F.array(*(F.when(F.col(f"s_{r}") >= F.col(f"_limit_{r}"), F.lit(r)) for r in RULES)))
+    return found.select("doc_id", *COUNTS, base.alias("base_failed"), (~base & (F.size(failed) == 0)).alias("kept"), failed.alias("failed_rules"))
 
 
 def keep(docs: DataFrame, labels: DataFrame, stratum: str = "lang", **risk) -> DataFrame:
-    """The rows of docs that judge() keeps, all columns; the text is measured again and never shuffled."""
-    found = _held(thresholds(measure(docs, stratum), labels, **risk))
-    limits = {(x.stratum, x.rule): x.cutoff for x in found}
+    """The rows of docs that judge() keeps, all columns; only labelled texts are measured twice, and none is shuffled while strata are few."""
+    ids = labels.where("quality is not null and doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
+    few = ids.count() <= MOST_BROADCAST
+    some = docs.join(F.broadcast(ids), "doc_id", "left_semi") if few else docs
     columns = docs.columns
+    rows = docs.join(limits(thresholds(measure(some, stratum), labels, **risk)), F.expr(f"cast(`{stratum}` as string) <=> _stratum"), "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole):
                 got = measure_arrays(batch.column(columns.index("text")))
-                strata = batch.column(columns.index(stratum)).cast(pa.string()).to_pylist()
                 ok = (got["n_words"] >= MIN_WORDS) & (100 * got["n_repeat_words"] <= MAX_REPEAT_PERCENT * got["n_words"])
-                for rule in RULES:
-                    ok &= got[f"s_{rule}"] < np.array([limits.get((s, rule), math.inf) for s in strata])
-                yield batch.filter(pa.array(ok))
+                for i, rule in enumerate(RULES):
+                    ok &= got[f"s_{rule}"] < batch.column(len(columns) + i).fill_null(math.inf).to_numpy()
+                yield batch.select(list(range(len(columns)))).filter(pa.array(ok))
 
-    return docs.mapInArrow(run, docs.schema)
+    return rows.select(*(docs[c] for c in columns), *(f"_limit_{r}" for r in RULES)).mapInArrow(run, docs.schema)
 
 
 def op4_risk_controlled_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

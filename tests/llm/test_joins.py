@@ -139,9 +139,20 @@ def test_crowd_of_thousands(make_docs):
     for i in range(400):
         at = rng.randrange(50)
         texts.append(" ".join([f"m{j}" for j in range(at)] + [f"y{i}x{j}" for j in range(rng.randrange(2, 9))] + [f"m{j}" for j in range(at + 8, 60)]))
-    sample = dict(enumerate(texts))
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_dedup.near_duplicates(make_docs(texts), 3, 85).collect()}
-    assert got == brute_components(sample, 3, 85)
+    sets = [shingles(t, 3) for t in texts]
+    often = {g: n for n, g in enumerate(sorted(g for g, c in Counter(g for s in sets for g in s).items() if c > 1))}
+    has = np.zeros((len(sets), len(often)), np.float32)
+    for i, s in enumerate(sets):
+        has[i, [often[g] for g in s if g in often]] = 1
+    both, size = has @ has.T, np.array([len(s) for s in sets])
+    near, comp = 100 * both >= 85 * (size[:, None] + size - both), np.arange(len(sets))
+    while True:
+        low = np.where(near, comp, len(sets)).min(axis=1)
+        if (low == comp).all():
+            break
+        comp = low
+    assert got == {i: (len(s), c) for i, (s, c) in enumerate(zip(sets, comp.tolist(), strict=True))}
 
 
 def test_components(spark):

@@ -56,27 +56,72 @@ def test_binomial_tail_and_cutoff():
     assert quality.binomial_tail(10, 10, 0.1) == 1
     good, bad = np.zeros(201, int), np.zeros(201, int)
     good[0], bad[150] = 1000, 50
-    assert quality.cutoff(good, bad, 0.02, 0.01, 20) == 150
+    assert quality.cutoff(good, bad, 0.005, 20) == (150, 50)
     good[150] = 30  # too many good ones at that score
-    assert quality.cutoff(good, bad, 0.02, 0.01, 20) is None
-    assert quality.cutoff(np.array([5] + [0] * 200), bad, 0.02, 0.01, 20) is None  # too few labels
+    assert quality.cutoff(good, bad, 0.005, 20) is None
+    assert quality.certified([0, 0, 9], 400, 0.02, 0.01) == 2
+    assert quality.certified([0], 100, 0.02, 0.01) == 0  # too few labels
 
 
 def test_false_rejections_are_limited():
-    """Over many draws, the chance of a cutoff whose true rate is above the limit stays within the error."""
+    """Over many draws, the chance that rules whose joint rate is above the limit are used stays within the error."""
     rng, broken = np.random.default_rng(5), 0
-    rate = np.linspace(0, 0.05, 201)[::-1]  # true false-rejection rate by cutoff
-    for _ in range(300):
-        score = rng.random(800)
-        bins = np.searchsorted(np.sort(rate), score)
-        good = np.bincount(np.where(bins > 200, 0, 200 - bins), minlength=201)
-        at = quality.cutoff(good, np.full(201, 1000), 0.02, 0.05, 1e-9)
-        broken += at is not None and rate[at] > 0.02
-    assert broken <= 300 * 0.05 + 12
+    rate = np.array([0.004, 0.01, 0.018, 0.022, 0.03])  # true joint false-rejection rate of the first 1, 2, .. rules
+    for _ in range(2000):
+        first = np.searchsorted(rate, rng.random(800))
+        joint = np.cumsum(np.bincount(first, minlength=6)[:5]).tolist()
+        used = quality.certified(joint, 800, 0.02, 0.05)
+        broken += used > 0 and rate[used - 1] > 0.02
+    assert broken <= 2000 * 0.05
+
+
+def test_quality_verdicts_equal_brute_force(spark, make_docs):
+    """Rules, their order and the holdout's verdict against plain code, for two strata; copies of a text count once."""
+    rng, texts, labels = random.Random(8), [], []
+    for i in range(1600):
+        w = [f"t{i}x{j}" for j in range(40)]
+        bad = i % 4 == 0
+        for _ in range(rng.randrange(4, 30) if bad else rng.randrange(0, 3)):
+            w[rng.randrange(40)] = rng.choice(["##", "LOUD", "Mixed", "%"]) if bad or rng.random() < 0.05 else "ok"
+        texts.append(" ".join(w))
+        labels.append((i, int(not bad), 0))
+    texts += [texts[4]] * 50
+    labels += [(1600 + i, 1, 0) for i in range(50)]
+    langs = ["en" if i % 3 else None for i in range(1600)] + [None if 4 % 3 == 0 else "en"] * 50
+    docs = make_docs(texts, langs=langs)
+    got = {(r.stratum, r.rule): r.cutoff for r in quality.thresholds(quality.measure(docs), spark.createDataFrame(labels, "doc_id long, quality int, toxic int")).collect()}
+    score, want = quality.measure_arrays(pa.array(texts, pa.string())), {}
+    held = {i: x % 2 == 0 for i, x in enumerate(r.h for r in spark.createDataFrame(list(enumerate(texts)), "i long, t string").selectExpr("i", "xxhash64(t) h").orderBy("i").collect())}
+    chosen = {}
+    for lang in ("en", None):
+        rows = [i for i in range(1600) if langs[i] == lang]
+        for rule in quality.RULES:
+            best = None
+            good = [score[f"s_{rule}"][i] for i in rows if not held[i] and labels[i][1]]
+            bad = [score[f"s_{rule}"][i] for i in rows if not held[i] and not labels[i][1]]
+            gain = 0
+            for at in range(200, 0, -1):
+                x, y = (sum(min(200, int(v * 200)) >= at for v in side) for side in (good, bad))
+                if x > 0.005 * len(good):
+                    break
+                value = y - 20 * x
+                if value > gain and value >= gain + (0 if best is None else (best - at) / 20):
+                    best, gain = at, value
+            if gain >= 3:
+                chosen.setdefault(lang, []).append((gain, rule, best / 200))
+    for lang, found in chosen.items():
+        found.sort(key=lambda r: -r[0])
+        good = [i for i in range(1600) if langs[i] == lang and held[i] and labels[i][1]]
+        for n, (_, rule, at) in enumerate(found):
+            x = sum(any(score[f"s_{r}"][i] >= c for _, r, c in found[: n + 1]) for i in good)
+            if quality.binomial_tail(x, len(good), 0.02) > 0.1 / len(chosen):
+                break
+            want[lang, rule] = at
+    assert got == want and len(want) >= 2
 
 
 def test_quality_judges(spark, make_docs, odd):
-    clean = [f"w{i} " + " ".join(f"t{i}x{j}" for j in range(40)) for i in range(600)]
+    clean = [f"w{i} " + " ".join(f"t{i}x{j}" for j in range(40)) for i in range(600)]  # some 300 of them in the holdout
     junk = [" ".join(f"J{i}%%% q{j}$$$" for j in range(30)) for i in range(60)]
     docs = make_docs([*clean, *junk, *odd, "%%% " * 2 + "$$$ a%% b" * 30], langs=["en"] * 660 + [None] * (len(odd) + 1))
     labels = spark.createDataFrame([(i, int(i < 600), 0) for i in range(660)] + [(None, 1, 0), (0, 1, 1)], "doc_id bigint, quality int, toxic int")

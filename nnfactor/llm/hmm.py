@@ -8,9 +8,13 @@ unseen words, so the model gives every text a probability.
 
 Training counts cover all training rows. The model starts from a bounded sample
 of segments (SAMPLE, chosen by hash) on which Baum-Welch runs on the driver;
-then FULL_ROUNDS rounds of Baum-Welch run over all training rows, whose expected
-counts are summed per task and then over tasks. A text's likelihood comes from
-the scaled forward recursion over its whole sequence.
+then rounds of Baum-Welch run over all training rows, whose expected counts are
+summed per task and then over tasks, until a round raises the training
+likelihood by less than TOLERANCE a token (or MOST_ROUNDS are done). Long texts
+are worked on in segments side by side; each is run with CONTEXT tokens before
+and after it, so that the state is carried over its bounds, and counts its own
+tokens alone. A text's likelihood comes from the scaled forward recursion over
+its whole sequence.
 
 Word counts stay distributed. Words counted often enough that at most LOCAL of
 them exist are looked up in the tasks by hash; all others are joined with the
@@ -33,11 +37,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from nnfactor.llm.durable import checkpoint, crc32_mod, load
+from nnfactor.llm.durable import checkpoint, crc32_mod, join_hot, load
 from nnfactor.llm.text_arrays import LOWER, SPACE, hash_of, mix, slices, spread, text_buffer, word_hashes, word_spans
 
 STATES, SYMBOLS, LOCAL, CLASSES = 8, 8192, 1 << 18, 54
-SEGMENT, SAMPLE, SAMPLE_ROUNDS, FULL_ROUNDS = 128, 12_000, 12, 3
+SEGMENT, CONTEXT, SAMPLE, SAMPLE_ROUNDS = 256, 32, 6_000, 12
+#: Gain of the log likelihood (natural, a token) below which training stops, and the most rounds over all rows.
+TOLERANCE, MOST_ROUNDS = 0.01, 8
 #: Distinct words that a task holds before it passes their counts on.
 HOLD = 400_000
 #: Tokens whose forward recursion runs side by side.
@@ -178,7 +184,8 @@ def encode(docs: DataFrame, lex: Lexicon) -> DataFrame:
                 starts, ends, before = word_spans(buf, offsets, SPACE)
                 n = np.diff(before)
                 rows = spread(n)
-                at = index.find(word_hashes(buf, starts, ends))
+                hashes = word_hashes(buf, starts, ends)
+                at = index.find(hashes)
                 far = at < 0
                 symbol = symbol_of[at]
                 away = np.flatnonzero(far)
@@ -195,21 +202,33 @@ def encode(docs: DataFrame, lex: Lexicon) -> DataFrame:
                 data = stream.tobytes()
                 seqs = pa.array([data[a:b] for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)], pa.binary())
                 text = buf.tobytes()
-                words = pa.array([text[a:b] for a, b in zip(starts[away].tolist(), ends[away].tolist(), strict=True)], pa.binary()).cast(pa.string())
-                lists = pa.ListArray.from_arrays(pa.array(np.searchsorted(rows[away], np.arange(len(n) + 1)), pa.int32()), words)
+                # each far word once a text, with how often it stands there
+                order = np.lexsort((hashes[away], rows[away]))
+                h, r = hashes[away][order], rows[away][order]
+                head = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (r[1:] != r[:-1])])) if len(h) else np.zeros(0, np.int64)
+                one, times = away[order[head]], np.diff(np.concatenate([head, [len(h)]]))
+                words = pa.array([text[a:b] for a, b in zip(starts[one].tolist(), ends[one].tolist(), strict=True)], pa.binary()).cast(pa.string())
+                pairs = pa.StructArray.from_arrays([words, pa.array(times, pa.int64())], names=["word", "n"])
+                lists = pa.ListArray.from_arrays(pa.array(np.searchsorted(r[head], np.arange(len(n) + 1)), pa.int32()), pairs)
                 yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n + 1), pa.array(known), pa.array(sums), pa.array(tails), seqs, lists], names=names)
 
-    schema = "doc_id long, train boolean, n_tokens long, n_known long, logs double, tail_logs double, symbols binary, far array<string>"
+    schema = "doc_id long, train boolean, n_tokens long, n_known long, logs double, tail_logs double, symbols binary, far array<struct<word:string,n:long>>"
     return docs.mapInArrow(run, schema).withColumn("row", F.monotonically_increasing_id())
 
 
 @dataclass
 class Model:
     start: np.ndarray  # of a text
-    resume: np.ndarray  # of a later segment, in training only
     step: np.ndarray
     emit: np.ndarray  # symbols x states
 
+    def rest(self) -> np.ndarray:
+        """The distribution of states far from any start."""
+        out = np.full(len(self.start), 1 / len(self.start))
+        for _ in range(64):
+            out = out @ self.step
+        return out / out.sum()
+
 
 def first_model(unigram: np.ndarray, states: int) -> Model:
     """A fixed start near the unigram; states differ by hashed factors."""
@@ -217,43 +236,65 @@ def first_model(unigram: np.ndarray, states: int) -> Model:
     noise = 0.5 + (mix(n + np.uint64(77)) >> np.uint64(11)).astype(float).reshape(-1, states) / (1 << 53)
     emit = unigram[:, None] * noise
     flat = np.full(states, 1 / states)
-    return Model(flat, flat, np.full((states, states), 0.2 / states) + 0.8 * np.eye(states), emit / emit.sum(axis=0))
+    return Model(flat, np.full((states, states), 0.2 / states) + 0.8 * np.eye(states), emit / emit.sum(axis=0))
 
 
 @dataclass
 class Counts:
     start: np.ndarray
-    resume: np.ndarray
     step: np.ndarray
     emit: np.ndarray
+    logs: float = 0.0  # natural log likelihood of the tokens counted
 
     @classmethod
     def zero(cls, symbols: int, states: int) -> Counts:
-        return cls(np.zeros(states), np.zeros(states), np.zeros((states, states)), np.zeros((symbols, states)))
+        return cls(np.zeros(states), np.zeros((states, states)), np.zeros((symbols, states)))
+
+
+@dataclass
+class Segments:
+    """Stretches of sequences that lie one after another: begin and length with context, and which of its tokens count."""
+
+    begin: np.ndarray
+    length: np.ndarray
+    lead: np.ndarray  # tokens of context before
+    own: np.ndarray  # tokens that count
+    opens: np.ndarray  # whether it begins where a text does
 
+    def __len__(self) -> int:
+        return len(self.begin)
 
-def segments(symbols: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Begin, length and whether it opens a text, of the segments of sequences that lie one after another."""
+    def take(self, which) -> Segments:
+        return Segments(*(x[which] for x in (self.begin, self.length, self.lead, self.own, self.opens)))
+
+
+def segments(bounds: np.ndarray) -> Segments:
     size = np.diff(bounds)
     parts = -(-size // SEGMENT)
     which = np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
-    begin = np.repeat(bounds[:-1], parts) + which * SEGMENT
-    return begin, np.minimum(SEGMENT, np.repeat(bounds[1:], parts) - begin), which == 0
+    first, last = np.repeat(bounds[:-1], parts), np.repeat(bounds[1:], parts)
+    begin = first + which * SEGMENT
+    own = np.minimum(SEGMENT, last - begin)
+    lead, tail = np.minimum(CONTEXT, begin - first), np.minimum(CONTEXT, last - begin - own)
+    return Segments(begin - lead, lead + own + tail, lead, own, begin - lead == first)
 
 
-def expect(model: Model, symbols: np.ndarray, begin: np.ndarray, length: np.ndarray, opens: np.ndarray, into: Counts) -> None:
-    """Add the expected counts of the segments: forward and backward recursion of all side by side."""
-    order = np.argsort(-length, kind="stable")
-    begin, length, opens = begin[order], length[order], opens[order]
+def expect(model: Model, symbols: np.ndarray, parts: Segments, into: Counts) -> None:
+    """Add the expected counts of the segments' own tokens: forward and backward recursion of all side by side."""
+    parts = parts.take(np.argsort(-parts.length, kind="stable"))
+    begin, length = parts.begin, parts.length
     longest = int(length[0]) if len(length) else 0
     active = np.searchsorted(-length, -np.arange(longest), "left")  # segments longer than t
-    emit, step = model.emit.astype(np.float32), model.step.astype(np.float32)
+    emit, step, rest = model.emit.astype(np.float32), model.step.astype(np.float32), model.rest()
+    counts = lambda t, n: (t >= parts.lead[:n]) & (t < parts.lead[:n] + parts.own[:n])
     forward, seen, at = [], [], None
     for t in range(longest):
         n = active[t]
         e = emit[symbols[begin[:n] + t]]
-        at = np.where(opens[:n, None], model.start, model.resume).astype(np.float32) * e if t == 0 else (at[:n] @ step) * e
-        at /= at.sum(axis=1, keepdims=True)
+        at = np.where(parts.opens[:n, None], model.start, rest).astype(np.float32) * e if t == 0 else (at[:n] @ step) * e
+        scale = at.sum(axis=1, keepdims=True)
+        at = at / scale
+        into.logs += float(np.log(scale[counts(t, n), 0]).sum(dtype=np.float64))
         forward.append(at)
         seen.append(e)
     gammas, back = [None] * longest, None
@@ -265,15 +306,13 @@ def expect(model: Model, symbols: np.ndarray, begin: np.ndarray, length: np.ndar
             ahead = seen[t + 1] * back
             reached = ahead @ step.T
             norm = np.maximum((forward[t][:m] * reached).sum(axis=1, keepdims=True), 1e-30)
-            into.step += step * (forward[t][:m].T @ (ahead / norm))
+            into.step += step * (forward[t][:m].T @ (ahead / norm * counts(t + 1, m)[:, None]))
             now[:m] = reached / norm
         back = now
         gamma = forward[t] * back
-        gamma /= gamma.sum(axis=1, keepdims=True)
-        gammas[t] = gamma
+        gammas[t] = gamma / gamma.sum(axis=1, keepdims=True) * counts(t, n)[:, None]
     if longest:
-        into.start += gammas[0][opens].sum(axis=0)
-        into.resume += gammas[0][~opens].sum(axis=0)
+        into.start += gammas[0][parts.opens].sum(axis=0)
         flat = np.concatenate([symbols[begin[: active[t]] + t] for t in range(longest)])
         weight = np.concatenate(gammas)
         for k in range(step.shape[0]):
@@ -284,7 +323,7 @@ def maximise(counts: Counts, unigram: np.ndarray) -> Model:
     """The next model; every probability keeps a small share of a fixed one, so none is zero."""
     part = lambda x, axis: (x + 0.1) / (x + 0.1).sum(axis=axis, keepdims=True)
     emit = counts.emit + unigram[:, None] * (1.0 + 1e-3 * counts.emit.sum(axis=0))
-    return Model(part(counts.start, 0), part(counts.resume, 0), part(counts.step, 1), emit / emit.sum(axis=0))
+    return Model(part(counts.start, 0), part(counts.step, 1), emit / emit.sum(axis=0))
 
 
 def _sequences(batch: pa.RecordBatch, column: int) -> tuple[np.ndarray, np.ndarray]:
@@ -301,62 +340,71 @@ def gather(rows: DataFrame, model: Model) -> Counts:
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
                 symbols, bounds = _sequences(whole.slice(at, 1024), 0)
-                begin, length, opens = segments(symbols, bounds)
-                for part in range(0, len(begin), 8192):
-                    cut = slice(part, part + 8192)
-                    expect(model, symbols, begin[cut], length[cut], opens[cut], own)
+                parts = segments(bounds)
+                for cut in range(0, len(parts), 4096):
+                    expect(model, symbols, parts.take(slice(cut, cut + 4096)), own)
                 some = True
         if some:
-            every = np.concatenate([own.emit, own.step, own.start[None], own.resume[None]])
+            logs = np.zeros((1, k))
+            logs[0, 0] = own.logs
+            every = np.concatenate([own.emit, own.step, own.start[None], logs])
             yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(every))), *(pa.array(every[:, j]) for j in range(k))], names=["id", *(f"c{j}" for j in range(k))])
 
     columns = [f"c{j}" for j in range(k)]
     got = rows.select("symbols").mapInArrow(run, "id long, " + ", ".join(f"{c} double" for c in columns)).groupBy("id").agg(*(F.sum(c).alias(c) for c in columns)).toArrow().to_pandas()
     every = np.zeros((n + k + 2, k))
     every[got.id.to_numpy(np.int64)] = got[columns].to_numpy()
-    return Counts(every[-2], every[-1], every[n:-2], every[:n])
+    return Counts(every[-2], every[n:-2], every[:n], float(every[-1, 0]))
 
 
-def sample(rows: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """About n segments by the hash of (doc_id, number): symbols, begin, length, whether it opens a text.
+def sample(rows: DataFrame, n: int) -> tuple[np.ndarray, Segments]:
+    """About n segments, with their context, by the hash of (doc_id, number): symbols and segments.
 
     The share is fixed from the number of all segments, so that all tasks together send about n.
     """
     total = rows.agg(F.sum(F.ceil(F.col("n_tokens") / SEGMENT))).first()[0] or 1
     limit = min((1 << 63) - 1, (1 << 63) * n // int(total))
+    names = ["x", "lead", "own", "opens", "s"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
                 batch = whole.slice(at, 1024)
                 symbols, bounds = _sequences(batch, 1)
-                begin, length, opens = segments(symbols, bounds)
-                owner = np.searchsorted(bounds, begin, "right") - 1
+                parts = segments(bounds)
+                place = parts.begin + parts.lead
+                owner = np.searchsorted(bounds, place, "right") - 1
                 ids = batch.column(0).fill_null(0).to_numpy().astype(np.uint64)[owner]
-                x = (mix(mix(ids) + (begin - bounds[owner]).astype(np.uint64)) >> np.uint64(1)).astype(np.int64)
+                x = (mix(mix(ids) + (place - bounds[owner]).astype(np.uint64)) >> np.uint64(1)).astype(np.int64)
                 pick = np.flatnonzero(x <= limit)
-                parts = [symbols[begin[i] : begin[i] + length[i]].astype("<i2").tobytes() for i in pick]
-                yield pa.RecordBatch.from_arrays([pa.array(x[pick]), pa.array(opens[pick]), pa.array(parts, pa.binary())], names=["x", "opens", "s"])
+                data = [symbols[parts.begin[i] : parts.begin[i] + parts.length[i]].astype("<i2").tobytes() for i in pick]
+                some = parts.take(pick)
+                yield pa.RecordBatch.from_arrays([pa.array(x[pick]), pa.array(some.lead), pa.array(some.own), pa.array(some.opens), pa.array(data, pa.binary())], names=names)
 
-    picked = sorted(rows.select("doc_id", "symbols").mapInArrow(run, "x long, opens boolean, s binary").limit(4 * n).collect())  # the limit is for rows that repeat
-    parts = [np.frombuffer(r.s, "<i2").astype(np.int64) for r in picked]
-    length = np.array([len(p) for p in parts], np.int64)
-    return np.concatenate([*parts, np.zeros(0, np.int64)]), np.cumsum(length) - length, length, np.array([r.opens for r in picked], bool)
+    picked = sorted(rows.select("doc_id", "symbols").mapInArrow(run, "x long, lead long, own long, opens boolean, s binary").limit(4 * n).collect())  # the limit is for rows that repeat
+    data = [np.frombuffer(r.s, "<i2").astype(np.int64) for r in picked]
+    length = np.array([len(d) for d in data], np.int64)
+    column = lambda name, kind: np.array([r[name] for r in picked], kind)
+    return np.concatenate([*data, np.zeros(0, np.int64)]), Segments(np.cumsum(length) - length, length, column("lead", np.int64), column("own", np.int64), column("opens", bool))
 
 
-def train(rows: DataFrame, lex: Lexicon, states: int = STATES, n_sample: int = SAMPLE, sample_rounds: int = SAMPLE_ROUNDS, full_rounds: int = FULL_ROUNDS) -> Model:
-    """Baum-Welch: rounds on a bounded sample to start from, then rounds over all rows."""
+def train(rows: DataFrame, lex: Lexicon, states: int = STATES, n_sample: int = SAMPLE, sample_rounds: int = SAMPLE_ROUNDS, tolerance: float = TOLERANCE, most_rounds: int = MOST_ROUNDS) -> tuple[Model, list[float]]:
+    """Baum-Welch: rounds on a bounded sample to start from, then over all rows; also the log likelihood a token before each of these."""
     model = first_model(lex.unigram, states)
-    symbols, begin, length, opens = sample(rows, n_sample)
-    for _ in range(sample_rounds if len(begin) else 0):
+    symbols, parts = sample(rows, n_sample)
+    for _ in range(sample_rounds if len(parts) else 0):
         counts = Counts.zero(*model.emit.shape)
-        for at in range(0, len(begin), 4096):
-            cut = slice(at, at + 4096)
-            expect(model, symbols, begin[cut], length[cut], opens[cut], counts)
+        for at in range(0, len(parts), 4096):
+            expect(model, symbols, parts.take(slice(at, at + 4096)), counts)
+        model = maximise(counts, lex.unigram)
+    history: list[float] = []
+    while len(history) < most_rounds:
+        counts = gather(rows, model)
+        history.append(counts.logs / max(1, lex.total))
+        if len(history) > 1 and history[-1] - history[-2] < tolerance:
+            break
         model = maximise(counts, lex.unigram)
-    for _ in range(full_rounds):
-        model = maximise(gather(rows, model), lex.unigram)
-    return model
+    return model, history
 
 
 def likelihood(model: Model, symbols: np.ndarray, bounds: np.ndarray) -> np.ndarray:
@@ -392,8 +440,9 @@ def score(rows: DataFrame, counts: DataFrame, lex: Lexicon, model: Model) -> Dat
                 at += n
 
     forward = rows.select("row", "n_tokens", "symbols").mapInArrow(run, "row long, forward double")
-    far = rows.select("row", F.explode("far").alias("word"))
-    sums = far.join(counts.select("word", "c"), "word").select("row", F.log10(F.col("c") + 1.0).alias("l")).groupBy("row").agg(F.sum("l").alias("far_logs"), F.count("*").alias("far_known"))
+    far = rows.select("row", F.explode("far").alias("f")).select("row", "f.word", "f.n")
+    known = join_hot(far, counts.select("word", "c"), "word", "row")
+    sums = known.groupBy("row").agg(F.sum(F.col("n") * F.log10(F.col("c") + 1.0)).alias("far_logs"), F.sum("n").alias("far_known"))
     own = rows.select("row", "doc_id", "train", "n_tokens", "n_known", "logs", "tail_logs")
     every = own.join(forward, "row").join(sums, "row", "left").withColumn("far_logs", F.coalesce("far_logs", F.lit(0.0)))
     return every.select(
@@ -413,7 +462,7 @@ def language_model(docs: DataFrame, train_where) -> DataFrame:
     counts = checkpoint(count_words(docs.where("train")))
     lex = lexicon(counts)
     rows = checkpoint(encode(docs, lex))
-    model = train(rows.where("train"), lex)
+    model, _ = train(rows.where("train"), lex)
     return score(rows, counts, lex, model)
 
 

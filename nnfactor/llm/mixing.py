@@ -2,8 +2,9 @@
 
 Sources get shares of all words by weight; a source's target stops at
 `MOST_COPIES` times its size, and what is over goes to the others by weight
-until no target is above (the common level is found from prefix sums over the
-sources in order of capacity per weight).
+until no target is above (a round of sums over all sources for each time that
+some fill up). Sources are numbered in code point order by ranges, so neither
+step puts all sources into one task.
 
 Within a source a document is due so many copies on average: more for longer
 ones (length classes of weight 2, 3 and 4), at most MOST_COPIES, together the
@@ -54,20 +55,31 @@ def sized(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), _size("text").alias("size"))
 
 
+def numbered(by: DataFrame) -> DataFrame:
+    """Adds place (from 0) to rows with distinct sources, in code point order, null last."""
+    order = F.col("source").asc_nulls_last()
+    rows = by.repartitionByRange(order).sortWithinPartitions(order).withColumn("at", F.monotonically_increasing_id())
+    rows = checkpoint(rows.withColumn("task", F.shiftright("at", 33)).withColumn("at", F.col("at").bitwiseAND((1 << 33) - 1)))
+    sizes = rows.groupBy("task").agg(F.count("*").alias("n"))  # a row for each task
+    before = F.coalesce(F.sum("n").over(W.orderBy("task").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    return rows.join(F.broadcast(sizes.select("task", before.alias("before"))), "task").withColumn("place", F.col("before") + F.col("at")).drop("task", "at", "before")
+
+
 def targets(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
     """source, source_size, target. Weights repeat over the sources in code point order, null last."""
-    by = sizes.groupBy("source").agg(F.sum("size").alias("source_size"))
-    order = W.orderBy(F.col("source").asc_nulls_last())
-    weight = F.element_at(F.array(*(F.lit(float(w)) for w in weights)), ((F.row_number().over(order) - 1) % len(weights) + 1).cast("int"))
-    by = by.withColumn("w", weight).withColumn("cap", F.lit(float(MOST_COPIES)) * F.col("source_size"))
-    by = by.withColumn("place", F.row_number().over(W.orderBy(F.col("cap") / F.col("w"), F.col("source").asc_nulls_last())))
-    upto, all_rows = W.orderBy("place").rowsBetween(W.unboundedPreceding, -1), W.partitionBy(F.lit(0))
-    total = F.sum("source_size").over(all_rows)
-    level = (total - F.coalesce(F.sum("cap").over(upto), F.lit(0.0))) / (F.sum("w").over(all_rows) - F.coalesce(F.sum("w").over(upto), F.lit(0.0)))
-    by = by.withColumn("level", level)
-    # the level is that of the first source which it doesn't fill
-    level = F.coalesce(F.min(F.when(F.col("level") <= F.col("cap") / F.col("w"), F.struct("place", "level"))).over(all_rows).getField("level"), F.lit(float("inf")))
-    return by.select("source", "source_size", F.least("cap", F.col("w") * level).alias("target"))
+    by = numbered(sizes.groupBy("source").agg(F.sum("size").alias("source_size")))
+    weight = F.element_at(F.array(*(F.lit(float(w)) for w in weights)), (F.col("place") % len(weights) + 1).cast("int"))
+    by = checkpoint(by.select("source", "source_size", weight.alias("w"), (F.lit(float(MOST_COPIES)) * F.col("source_size")).alias("cap")))
+    level = 0.0
+    while True:
+        over = F.col("cap") < F.col("w") * F.lit(level)
+        found = by.agg(F.sum("source_size").alias("all"), F.sum(F.when(over, F.col("cap"))).alias("full"), F.sum(F.when(~over, F.col("w"))).alias("w")).first()
+        total = float(found["all"] or 0)
+        now = (total - (found.full or 0.0)) / found.w if found.w else float("inf")
+        if now == level:
+            break
+        level = now
+    return by.select("source", "source_size", F.least("cap", F.col("w") * F.lit(level)).alias("target"))
 
 
 def rates(sizes: DataFrame, goal: DataFrame) -> DataFrame:

@@ -197,7 +197,7 @@ def test_language_model_far_words_and_odd_rows(make_docs, odd, monkeypatch):
 def test_forward_recursion_is_exact():
     rng = np.random.default_rng(1)
     norm = lambda x, axis: x / x.sum(axis=axis, keepdims=True)
-    model = hmm.Model(norm(rng.random(3), 0), norm(rng.random(3), 0), norm(rng.random((3, 3)), 1), norm(rng.random((5, 3)), 0))
+    model = hmm.Model(norm(rng.random(3), 0), norm(rng.random((3, 3)), 1), norm(rng.random((5, 3)), 0))
     seqs = [[0], [1, 2, 3, 4], [4, 4]]
     bounds = np.cumsum([0, *map(len, seqs)])
     got = hmm.likelihood(model, np.concatenate(seqs), bounds)
@@ -211,6 +211,23 @@ def test_forward_recursion_is_exact():
         assert g == pytest.approx(math.log10(total))
 
 
+def test_segments_carry_the_state(monkeypatch):
+    """Counts of a long text in segments are those of the text as a whole, and so is its likelihood."""
+    rng = np.random.default_rng(4)
+    norm = lambda x, axis: x / x.sum(axis=axis, keepdims=True)
+    model = hmm.Model(norm(rng.random(3), 0), norm(rng.random((3, 3)) + np.eye(3), 1), norm(rng.random((6, 3)) ** 2, 0))
+    symbols, bounds = rng.integers(0, 6, 700), np.array([0, 500, 503, 700])
+    found = []
+    for size in (1000, 64):
+        monkeypatch.setattr(hmm, "SEGMENT", size)
+        into = hmm.Counts.zero(6, 3)
+        hmm.expect(model, symbols, hmm.segments(bounds), into)
+        found.append(into)
+        assert into.emit.sum() == pytest.approx(700, rel=1e-5) and into.step.sum() == pytest.approx(697, rel=1e-5)
+        assert into.logs == pytest.approx(hmm.likelihood(model, symbols, bounds).sum() * math.log(10), rel=1e-5)
+    assert np.allclose(found[0].emit, found[1].emit, atol=1e-2) and np.allclose(found[0].step, found[1].step, atol=1e-2)
+
+
 def test_training_raises_likelihood():
     rng = np.random.default_rng(2)
     symbols = np.concatenate([rng.integers(0, 5, 400), rng.integers(5, 10, 400)] * 3)
@@ -219,7 +236,7 @@ def test_training_raises_likelihood():
     model, before = hmm.first_model(unigram, 3), -1e9
     for _ in range(8):
         into = hmm.Counts.zero(10, 3)
-        hmm.expect(model, symbols, *hmm.segments(symbols, bounds), into)
+        hmm.expect(model, symbols, hmm.segments(bounds), into)
         assert into.emit.sum() == pytest.approx(len(symbols), rel=1e-4)
         now = hmm.likelihood(model, symbols, bounds).sum()
         assert now > before - 0.5

@@ -191,10 +191,10 @@ tokens_ as (
   from one group by a having count(*) filter (not held and blocked) >= (select least from least)),
 single as (select a from tokens_ where {_GOOD}),
 rare as (select a from tokens_, least where hit * total_n > total * hit_n and a not in (select a from single)),
-some as (select * from one where a in (select a from rare)),
+beside as (select * from one where a in (select a from rare)),
 pairs as (
   select x.a a, y.a b, count(*) filter (not x.held) total, count(*) filter (not x.held and x.blocked) hit, count(*) filter (x.held) held_total, count(*) filter (x.held and x.blocked) held_hit
-  from some x join some y on x.id = y.id and x.a < y.a group by x.a, y.a),
+  from beside x join beside y on x.id = y.id and x.a < y.a group by x.a, y.a),
 rules as (
   select [a] antecedent from single
   union all

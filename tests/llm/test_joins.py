@@ -360,10 +360,39 @@ def test_quotes(spark):
     assert (got[1, 3].reply_to, got[1, 3].thread, got[1, 3].depth) == (2, 1, 2)
     assert (got[1, 4].reply_to, got[1, 4].thread) == (1, 1)
     assert (got[1, 5].reply_to, got[1, 5].thread, got[1, 5].n_quotes) == (None, 5, 1)
+    assert [got[1, i].position for i in (1, 2, 3, 4)] == [0, 1, 2, 3]
     assert got[2, 1].reply_to is None and got[1, 6].body is None and got[None, 3].reply_to is None
     assert quotes.link_quotes(df).count() == len(rows) and quotes.link_quotes(df.limit(0)).count() == 0
 
 
+def test_parts_of_paragraphs_and_short_words_link(spark):
+    rows = [
+        (1, 1, "First line of it\nsecond line here. A third one closes it.\n\nYes, please"),
+        (1, 2, "> second line here.\nwhy?"),
+        (1, 3, "> First line of it\nhm\n> second line here. A third one closes it.\nok then"),
+        (1, 4, "> yes, please\ndone"),
+        (1, 5, "ok then"), (1, 6, "> ok then\nwho?"),
+        (1, 7, "> why?\nbecause"),
+    ]
+    df = spark.createDataFrame([(c, t, "u", x) for c, t, x in rows], "conv_id long, turn long, role string, text string")
+    got = {r.turn: r for r in quotes.link_quotes(df).collect()}
+    assert [got[i].reply_to for i in range(1, 8)] == [None, 1, 1, 1, None, None, 2]  # two messages say the short "ok then"
+    assert (got[3].n_quotes, got[3].n_linked, got[6].n_quotes, got[6].n_linked) == (2, 2, 1, 0)
+    assert [got[i].position for i in (1, 2, 7, 3, 4)] == [0, 1, 2, 3, 4]  # 7 follows 2, whose reply it is
+
+
+def test_long_threads(spark, monkeypatch):
+    """A chain of replies and a message with many, over several blocks of turns; very long messages."""
+    monkeypatch.setattr(quotes, "BLOCK", 4)
+    chain = [(1, t, f"> message number {t - 1} of them\nmessage number {t} of them" if t else "message number 0 of them") for t in range(40)]
+    star = [(2, t, f"> what all of us quote\nreply {t} to that one" if t else "what all of us quote") for t in range(30)]
+    long = [(3, 0, "a very long line of words " * 20000), (3, 1, "> " + "a very long line of words " * 20000)]
+    df = spark.createDataFrame([(c, t, "u", x) for c, t, x in chain + star + long], "conv_id long, turn long, role string, text string")
+    got = {(r.conv_id, r.turn): (r.thread, r.depth, r.position) for r in quotes.link_quotes(df).collect()}
+    assert all(got[1, t] == (0, t, t) for t in range(40)) and all(got[2, t] == (0, min(t, 1), t) for t in range(30))
+    assert got[3, 1] == (0, 1, 1)
+
+
 def test_quotes_equal_sql(spark):
     import duckdb
 
@@ -377,7 +406,7 @@ def test_quotes_equal_sql(spark):
             said.append(lines[-1])
             rows.append((conv, turn, "u", "\n".join(lines)))
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
-    names = ["conv_id", "turn", "role", "thread", "depth", "reply_to", "n_quotes", "n_linked", "body"]
+    names = ["conv_id", "turn", "role", "thread", "depth", "position", "reply_to", "n_quotes", "n_linked", "body"]
     conversations = df.toPandas()  # noqa: F841 - read by name
     want = duckdb.sql(f"select {', '.join(names)} from ({quotes.OP1_SQL})").fetchall()
     got = [tuple(r[n] for n in names) for r in quotes.link_quotes(df).collect()]

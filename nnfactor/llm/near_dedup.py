@@ -12,7 +12,7 @@ order. What these confirmed links leave apart meets again: all pairs of
 different components within a small group, and in a crowded one the set that has
 most links so far. What is apart even then is compared as a whole: every pair of
 different components in a crowded group of three values, in blocks, by length
-and signature. So no pair that shares three values stays untried, but for pairs
+and signature, and where these agree by its sets. So no pair that shares three values stays untried, but for pairs
 in one component and, with a chance of MISS each, those whose signatures agree
 far less than their similarity asks for.
 A link is confirmed on the full shingle sets (64-bit shingle hashes).
@@ -50,8 +50,8 @@ from nnfactor.llm.text_arrays import LOWER, SPACE, mix, slices, text_buffer, wor
 TREES, DEPTH, LEVELS = 16, 8, (3, 5, 8)
 #: Groups of at most so many sets are compared pair by pair.
 SMALL_GROUP = 24
-#: Crowded groups are compared as a whole in blocks of about so many sets.
-BLOCK_SETS = 512
+#: Crowded groups are compared as a whole in blocks of about so many sets and so many bytes of them.
+BLOCK_SETS, BLOCK_BYTES = 2048, 32 << 20
 #: Chance that the signatures of a pair at the limit agree too little for it to be tried.
 MISS = 1e-9
 #: Pairs that ask for one set in one task.
@@ -129,19 +129,23 @@ def full_sets(docs: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
     return found.groupBy("node").agg(F.first("members").alias("members"))
 
 
+def _similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets have 100 * intersection >= percent * union."""
+    if percent * max(len(x), len(y)) > 100 * min(len(x), len(y)):
+        return False
+    both = np.concatenate([x, y])
+    both.sort(kind="stable")
+    common = int((both[1:] == both[:-1]).sum())
+    return 100 * common >= percent * (len(x) + len(y) - common)
+
+
 def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) whose sets have 100 * intersection >= percent * union."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = np.zeros(batch.num_rows, bool)
-            for i, (left, right) in enumerate(zip(batch.column(2), batch.column(3), strict=True)):
-                x, y = np.frombuffer(left.as_py(), np.uint64), np.frombuffer(right.as_py(), np.uint64)
-                if percent * max(len(x), len(y)) > 100 * min(len(x), len(y)):
-                    continue
-                both = np.sort(np.concatenate([x, y]), kind="stable")
-                shared_ = int((both[1:] == both[:-1]).sum())
-                keep[i] = 100 * shared_ >= percent * (len(x) + len(y) - shared_)
+            sides = zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)
+            keep = np.array([_similar(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), percent) for x, y in sides], bool)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(keep)), batch.column(1).filter(pa.array(keep))], names=["a", "b"])
 
     left, right = sets.select(F.col("node").alias("a"), F.col("members").alias("left")), sets.select(F.col("node").alias("b"), F.col("members").alias("right"))
@@ -257,18 +261,26 @@ def least_agreements(percent: int) -> int:
     return n
 
 
-def left_pairs(rows: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) of different components in the groups of rows (tree, prefix, node, comp) that may be similar.
+def left_links(rows: DataFrame, sets: DataFrame, members: DataFrame, percent: int) -> DataFrame:
+    """Confirmed links (a, b) between different components in the groups of rows (tree, prefix, node, comp).
 
-    Components larger than a block have blocks of their own, which never meet one
-    another. A pair is given by the first tree that has it in a group.
+    Blocks of a group meet block by block, with their sets, so a set moves once
+    for each block and not once for each pair. Components larger than a block
+    have blocks of their own, which never meet one another. A pair is tried by
+    the first tree that has it in a group, and only while its task has not found
+    its components linked.
     """
     group = ["tree", "prefix"]
-    sizes = rows.groupBy(*group, "comp").agg(F.count("*").alias("n_comp")).withColumn("own", F.when(F.col("n_comp") > BLOCK_SETS, F.col("comp").cast("string")).otherwise(""))
-    mixed = sizes.groupBy(*group).agg(F.count("*").alias("n_comps"), F.sum(F.when(F.col("own") == "", F.col("n_comp"))).alias("n_mixed")).where("n_comps > 1")
-    sizes = checkpoint(sizes.join(mixed, group).select(*group, "comp", "own", F.ceil(F.when(F.col("own") == "", F.col("n_mixed")).otherwise(F.col("n_comp")) / BLOCK_SETS).alias("parts")))
+    rows = checkpoint(rows.join(sets.select("node", "size", "sig"), "node"))
+    sizes = rows.groupBy(*group, "comp").agg(F.count("*").alias("n"), F.sum("size").alias("s"))
+    many = (F.col("n") > BLOCK_SETS) | (8 * F.col("s") > BLOCK_BYTES)
+    sizes = sizes.withColumn("own", F.when(many, F.col("comp").cast("string")).otherwise(""))
+    mixed = sizes.groupBy(*group).agg(F.count("*").alias("n_comps"), *(F.sum(F.when(F.col("own") == "", F.col(c))).alias(f"mixed_{c}") for c in "ns")).where("n_comps > 1")
+    of = lambda c: F.when(F.col("own") == "", F.col(f"mixed_{c}")).otherwise(F.col(c))
+    parts = F.ceil(F.greatest(of("n") / BLOCK_SETS, 8 * of("s") / BLOCK_BYTES))
+    sizes = checkpoint(sizes.join(mixed, group).select(*group, "comp", "own", parts.alias("parts")))
     placed = rows.join(sizes, [*group, "comp"]).withColumn("part", F.pmod(F.xxhash64("node"), "parts")).drop("parts")
-    placed = checkpoint(placed.join(sets.select("node", "size", "sig"), "node"))
+    placed = checkpoint(placed.join(members, "node"))
     blocks = placed.select(*group, F.struct("own", "part").alias("block")).distinct()
     both = blocks.withColumnRenamed("block", "x").join(blocks.withColumnRenamed("block", "y"), group).where("x <= y and not (x.own = y.own and x.own <> '')")
     both = checkpoint(both)
@@ -281,9 +293,17 @@ def left_pairs(rows: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         tree = table.column("tree")[0].as_py()
         node, comp, size, side = (table.column(n).to_numpy() for n in ("node", "comp", "size", "side"))
         sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), ">u2").reshape(len(node), -1).astype(np.uint16)
+        shingles = [np.frombuffer(x, np.uint64) for x in table.column("members").to_pylist()]
+        root = {c: c for c in np.unique(comp).tolist()}
+
+        def find(c: int) -> int:
+            while root[c] != c:
+                root[c] = c = root[root[c]]
+            return c
+
         left = np.flatnonzero(side == 0)
         right = np.flatnonzero(side == 1) if side.any() else left
-        found = [np.zeros((0, 2), np.int64)]
+        found = []
         for at in range(0, len(left), 128):
             i = left[at : at + 128]
             may = comp[i][:, None] != comp[right]
@@ -303,9 +323,13 @@ def left_pairs(rows: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                 if t < tree:
                     may &= ~together
             x, y = np.nonzero(may & (agree >= floor))
-            found.append(np.sort(np.stack([node[i[x]], node[right[y]]], axis=1), axis=1))
-        pairs = np.concatenate(found)
-        return pa.table({"a": pairs[:, 0], "b": pairs[:, 1]})
+            order = np.argsort(-agree[x, y], kind="stable")  # the likeliest first
+            for p, q in zip(i[x[order]].tolist(), right[y[order]].tolist(), strict=True):
+                u, v = find(int(comp[p])), find(int(comp[q]))
+                if u != v and _similar(shingles[p], shingles[q], percent):
+                    found.append((min(node[p], node[q]), max(node[p], node[q])))
+                    root[max(u, v)] = min(u, v)
+        return pa.table({c: pa.array([f[n] for f in found], pa.int64()) for n, c in enumerate("ab")})
 
     return sent.groupBy(*group, "x", "y").applyInArrow(run, "a long, b long")
 
@@ -338,8 +362,7 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
     if wide.isEmpty():
         return links
     wide = wide.join(components(links), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    rest = checkpoint(left_pairs(checkpoint(wide), sets, percent))
-    return links.unionByName(confirm(rest, members, percent))
+    return links.unionByName(checkpoint(left_links(checkpoint(wide), sets, members, percent)))
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:

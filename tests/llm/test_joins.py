@@ -7,6 +7,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -82,7 +83,7 @@ def test_near_duplicates_around_a_hub(make_docs):
     assert len(got) == 301 and {r.component_id for r in got} == {0}
 
 
-def test_left_pairs_are_all_similar_pairs(spark):
+def test_left_links_join_all_similar_pairs(spark):
     hub = [f"b{i}" for i in range(200)]
     texts = [*around(hub, 40, 1, 4), *around(hub[:150] + [f"c{i}" for i in range(50)], 40, 2, 9), " ".join(hub[:60])]
     table = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
@@ -90,12 +91,22 @@ def test_left_pairs_are_all_similar_pairs(spark):
     rows = sets.selectExpr("0 tree", "cast('p' as binary) prefix", "node", "if(node < 41, node % 2, if(node < 60, 2, node)) comp")
     own, comp = [shingles(t, 3) for t in texts], {r.node: r.comp for r in rows.collect()}
     near = {(a, b) for b in range(len(texts)) for a in range(b) if comp[a] != comp[b] and 100 * len(own[a] & own[b]) >= 85 * len(own[a] | own[b])}
+    members = table.selectExpr("doc_id node", "text")
+    members = spark.createDataFrame([(r.node, s.tobytes()) for r, s in zip(members.collect(), near_dedup.shingle_sets(pa.array(texts), 3), strict=True)], "node long, members binary")
+
+    def parts(links):
+        root = dict(enumerate(comp[i] for i in range(len(texts))))
+        while True:
+            now = {i: min([root[j] for j in root if root[j] == root[i] or comp[j] == comp[i]] + [min(root[a], root[b]) for a, b in links if root[i] in (root[a], root[b])]) for i in root}
+            if now == root:
+                return root
+            root = now
+
     for size in (5, 512):
         with pytest.MonkeyPatch.context() as m:
             m.setattr(near_dedup, "BLOCK_SETS", size)
-            got = [(r.a, r.b) for r in near_dedup.left_pairs(rows, sets, 85).collect()]
-        assert near and near <= set(got) and len(got) == len(set(got))
-        assert all(comp[a] != comp[b] for a, b in got)
+            got = [(r.a, r.b) for r in near_dedup.left_links(rows, sets, members, 85).collect()]
+        assert near and set(got) <= near and parts(got) == parts(near)
 
 
 def test_near_duplicates_odd_rows(spark, make_docs):

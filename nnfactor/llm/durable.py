@@ -2,16 +2,20 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from nnfactor.session import checkpoint
+from nnfactor.session import checkpoint, discard
 
-__all__ = ["MOST_BROADCAST", "checkpoint", "crc32_mod", "join_hot", "load", "shared"]
+__all__ = ["MOST_BROADCAST", "TASK_ROWS", "checkpoint", "compact", "crc32_mod", "discard", "gather", "join_hot", "load", "shared"]
 
 #: Slim rows (an id or two and a number) that may be broadcast; more are joined by shuffle.
 MOST_BROADCAST = 1_000_000
 #: Rows of one key that a join may have in one task.
 MOST_ROWS = 100_000
+#: Slim rows (a few numbers and a short key) that a task should have at least.
+TASK_ROWS = 100_000
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -28,6 +32,20 @@ def shared(few: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
     return F.broadcast(few) if few.count() <= most else few
 
 
+def gather(done: DataFrame, rows: int) -> DataFrame:
+    """done, a written table of so many slim rows, in no more tasks than these ask for.
+
+    One task's worth is planned without any exchange; larger tables keep their partitions.
+    """
+    return done.coalesce(max(1, math.ceil(rows / TASK_ROWS)))
+
+
+def compact(df: DataFrame) -> DataFrame:
+    """checkpoint(df), read in as many tasks as its rows ask for; for slim rows."""
+    done = checkpoint(df)
+    return gather(done, done.count())
+
+
 def join_hot(many: DataFrame, one: DataFrame, key: str, by: str, most: int = MOST_ROWS) -> DataFrame:
     """Inner join with `one`, which has one row for each key; keys with many rows are dealt over tasks by the column `by`."""
     hot = checkpoint(many.groupBy(key).agg(F.ceil(F.count("*") / most).cast("int").alias("_parts")).where("_parts > 1"))

@@ -44,7 +44,7 @@ import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
-from nnfactor.llm.durable import MOST_BROADCAST, checkpoint, join_hot, load, shared
+from nnfactor.llm.durable import MOST_BROADCAST, TASK_ROWS, checkpoint, compact, discard, gather, join_hot, load, shared
 from nnfactor.llm.text_arrays import LOWER, SPACE, mix, slices, text_buffer, word_hashes, word_spans
 
 TREES, DEPTH, LEVELS = 16, 8, (3, 5, 8)
@@ -160,28 +160,31 @@ def components(links: DataFrame) -> DataFrame:
     Alternates large and small stars until nothing changes; hubs are joined with
     their minimum, never gathered.
     """
-    edges = checkpoint(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
-    told = None
+    written = checkpoint(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
+    state = lambda: tuple(written.agg(F.count("*"), F.expr("bit_xor(xxhash64(u, v))")).first())
+    ends = lambda e, *pairs: e.select(F.explode(F.array(*(F.struct(F.col(x).alias("u"), F.col(y).alias("v")) for x, y in pairs))).alias("e")).select("e.u", "e.v")
+    told = state()
     while True:
-        both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        both = ends(gather(written, told[0]), "uv", "vu")
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        if told[0] <= TASK_ROWS:
+            large = large.coalesce(1)  # it is one task's already; a merge join's output does not say so
         low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v")))
-        edges = checkpoint(small.where("u <> v").distinct())
-        now = tuple(edges.agg(F.count("*"), F.expr("bit_xor(xxhash64(u, v))")).first())
+        before, written = written, checkpoint(ends(large.join(low, "u"), "vm", "um").where("u <> v").distinct())
+        discard(before)
+        now = state()
         if now == told:
             break
         told = now
-    roots = edges.select(F.col("v").alias("node")).distinct()
-    return edges.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(roots.withColumn("comp", F.col("node")))
+    return ends(gather(written, told[0]), "uv", "vv").distinct().toDF("node", "comp")
 
 
 def _crowd(rows: DataFrame, depth: int) -> DataFrame:
     """Rows (tree, key, node, size) that share a prefix of `depth` values with others: with prefix, group size and first node."""
     rows = rows.select("tree", "key", "node", "size", F.expr(f"substring(key, 1, {2 * depth})").alias("prefix"))
     # written, so that the join below reads two plain shuffles and a crowded prefix can be split over tasks
-    groups = checkpoint(rows.groupBy("tree", "prefix").agg(F.count("*").alias("n"), F.min(F.struct("node", "size")).alias("pivot")).where("n > 1"))
+    groups = compact(rows.groupBy("tree", "prefix").agg(F.count("*").alias("n"), F.min(F.struct("node", "size")).alias("pivot")).where("n > 1"))
     return rows.join(groups, ["tree", "prefix"])
 
 
@@ -195,9 +198,9 @@ def _pairs(rows: DataFrame, a: str, b: str, percent: int) -> DataFrame:
 def candidate_groups(sets: DataFrame) -> list[DataFrame]:
     """For each level the rows of groups, deeper ones only for regions that are crowded above."""
     trees = sets.select("node", "size", "sig", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree")).select("tree", "node", "size", F.expr(f"substring(sig, tree * {2 * DEPTH} + 1, {2 * DEPTH})").alias("key"))
-    levels = [checkpoint(_crowd(trees, LEVELS[0]))]
+    levels = [compact(_crowd(trees, LEVELS[0]))]
     for depth in LEVELS[1:]:
-        levels.append(checkpoint(_crowd(levels[-1].where(F.col("n") > SMALL_GROUP), depth)))
+        levels.append(compact(_crowd(levels[-1].where(F.col("n") > SMALL_GROUP), depth)))
     return levels
 
 
@@ -345,15 +348,15 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
     comp = components(first)
     named = [x.join(comp, "node", "left").withColumn("comp", F.coalesce("comp", "node")).withColumn("level", F.lit(i)) for i, x in enumerate(levels)]
     group = ["level", "tree", "prefix"]
-    rows = checkpoint(_union(named).select(*group, "n", "comp", F.struct("node", "size").alias("own")))
-    split = checkpoint(rows.groupBy(*group).agg(F.min("comp").alias("c"), F.max("comp").alias("d")).where("c <> d"))
-    left = checkpoint(rows.join(split, group))
+    rows = compact(_union(named).select(*group, "n", "comp", F.struct("node", "size").alias("own")))
+    split = compact(rows.groupBy(*group).agg(F.min("comp").alias("c"), F.max("comp").alias("d")).where("c <> d"))
+    left = compact(rows.join(split, group))
     small = left.where(F.col("n") <= SMALL_GROUP).select(*group, "comp", "own")
     pairs = _pairs(small.alias("x").join(small.alias("y"), group).where("x.own.node < y.own.node and x.comp <> y.comp").select(F.col("x.own").alias("p"), F.col("y.own").alias("q")), "p", "q", percent)
     crowded = left.where(F.col("n") > SMALL_GROUP)
     degree = first.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("degree"))
     linked = crowded.withColumn("node", F.col("own.node")).join(degree, "node", "left").withColumn("degree", F.coalesce("degree", F.lit(0)))
-    hub = checkpoint(linked.groupBy(*group).agg(F.max(F.struct("degree", "own", "comp")).alias("h")).select(*group, F.col("h.own").alias("hub"), F.col("h.comp").alias("hub_comp")))
+    hub = compact(linked.groupBy(*group).agg(F.max(F.struct("degree", "own", "comp")).alias("h")).select(*group, F.col("h.own").alias("hub"), F.col("h.comp").alias("hub_comp")))
     more = _pairs(crowded.join(hub, group).where("comp <> hub_comp"), "own", "hub", percent)
     second = checkpoint(confirm(pairs.unionByName(more).distinct(), members, percent))
 
@@ -362,7 +365,7 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
     if wide.isEmpty():
         return links
     wide = wide.join(components(links), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    return links.unionByName(checkpoint(left_links(checkpoint(wide), sets, members, percent)))
+    return links.unionByName(checkpoint(left_links(compact(wide), sets, members, percent)))
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:

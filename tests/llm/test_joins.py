@@ -158,6 +158,7 @@ def test_crowd_of_thousands(make_docs):
         has[i, [often[g] for g in s if g in often]] = 1
     both, size = has @ has.T, np.array([len(s) for s in sets])
     near, comp = 100 * both >= 85 * (size[:, None] + size - both), np.arange(len(sets))
+    np.fill_diagonal(near, True)  # `has` lacks shingles of one set only, so not every set comes near itself
     while True:
         low = np.where(near, comp, len(sets)).min(axis=1)
         if (low == comp).all():

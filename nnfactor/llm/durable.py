@@ -16,6 +16,8 @@ MOST_BROADCAST = 1_000_000
 MOST_ROWS = 100_000
 #: Slim rows (a few numbers and a short key) that a task should have at least.
 TASK_ROWS = 100_000
+#: Bytes that a task should have at least, where rows are not slim.
+TASK_BYTES = 32 << 20
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,12 +34,12 @@ def shared(few: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
     return F.broadcast(few) if few.count() <= most else few
 
 
-def gather(done: DataFrame, rows: int) -> DataFrame:
-    """done, a written table of so many slim rows, in no more tasks than these ask for.
+def gather(done: DataFrame, rows: int, size: int = 0) -> DataFrame:
+    """done, a written table of so many rows and, where they are not slim, bytes, in no more tasks than these ask for.
 
     One task's worth is planned without any exchange; larger tables keep their partitions.
     """
-    return done.coalesce(max(1, math.ceil(rows / TASK_ROWS)))
+    return done.coalesce(max(1, math.ceil(rows / TASK_ROWS), math.ceil(size / TASK_BYTES)))
 
 
 def compact(df: DataFrame) -> DataFrame:

@@ -149,7 +149,7 @@ def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(keep)), batch.column(1).filter(pa.array(keep))], names=["a", "b"])
 
     left, right = sets.select(F.col("node").alias("a"), F.col("members").alias("left")), sets.select(F.col("node").alias("b"), F.col("members").alias("right"))
-    pairs = checkpoint(pairs)
+    pairs = compact(pairs)
     met = join_hot(join_hot(pairs, right, "b", "a", MOST_PAIRS), left, "a", "b", MOST_PAIRS)
     return met.select("a", "b", "left", "right").mapInArrow(run, "a long, b long")
 
@@ -342,6 +342,7 @@ def find_links(docs: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFr
     levels = candidate_groups(sets)
     nodes = checkpoint(sets.join(levels[0].select("node").distinct(), "node", "left_semi").select("node", "doc", "hi", "lo"))
     members = checkpoint(full_sets(docs, nodes, k))
+    members = gather(members, *members.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("members")), F.lit(0))).first())
     stars = [_pairs(x.withColumn("own", F.struct("node", "size")), "own", "pivot", percent) for x in levels]
     first = checkpoint(confirm(_union([*stars, _pairs(beside(levels[1], LEVELS[1]), "x", "y", percent)]).distinct(), members, percent))
 
@@ -374,7 +375,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
 
 
 def _judged(docs: DataFrame, k: int, percent: int) -> DataFrame:
-    rows = checkpoint(measure(docs, k))
+    rows = compact(measure(docs, k))  # at most TASK_ROWS signatures a task, TREES slim rows of each
     some = rows.where("hi is not null")
     sets = some.groupBy("hi", "lo").agg(F.min("doc_id").alias("doc"), F.first("n_shingles").alias("size"), F.first("sig").alias("sig"))
     sets = checkpoint(sets.withColumn("node", F.monotonically_increasing_id()))  # written, so numbers stay

@@ -3,12 +3,18 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from nnfactor.operators import models, multiply as mm
 from nnfactor.plans import chain
 from nnfactor.sources import tables as t
 
+#: Rows of G and of F whose cells one task forms at a time, and those of them that it holds at once (half a megabyte).
+SIDE, TILE = 32_768, (64, 1_024)
+#: Tasks that blocks are dealt to at most; a task takes its blocks one by one.
+MOST_TASKS = 10_000
+
 
 def faults(cells: DataFrame) -> DataFrame:
     """Counts of what is wrong in a matrix: nulls, negative or infinite values, repeated cells (one row)."""
@@ -44,10 +50,30 @@ def _dense(g: DataFrame, f: DataFrame) -> DataFrame:
 
 
 def denominator_left_first(f: DataFrame, g: DataFrame) -> DataFrame:
-    """(GF')F: forms all cells of GF' first."""
-    dense = _dense(g, f)
-    right = f.withColumnRenamed("id", "t")
-    return dense.join(right, "t").groupBy("id").agg(*(F.sum(F.col("y") * F.col(p)).alias(p) for p in mm.parts(mm.width(f))))
+    """(GF')F: forms all cells of GF' first.
+
+    Rows of G and F meet in blocks. Cells are multiplied by F where they are formed
+    and are neither rows nor kept; what moves are the blocks' rows and sums. Rows of
+    F with a null are left out, those of G give null, and all do if F has no rows.
+    """
+    names = mm.parts(mm.width(g))
+    f = f.where(" and ".join(f"{c} is not null" for c in f.columns))
+    n, m = (max(1, -(-v.count() // SIDE)) for v in (g, f))
+    own = lambda of: F.pmod(F.xxhash64("id"), F.lit(of)).cast("int")
+    every = lambda of: F.explode(F.sequence(F.lit(0), F.lit(of - 1)))
+    dealt = lambda v, p, q: v.select("id", *names, p.alias("p"), q.alias("q")).repartition(min(n * m, MOST_TASKS), "p", "q").groupBy("p", "q")
+
+    def sums(left: pa.Table, right: pa.Table) -> pa.Table:
+        a, b = (np.column_stack([x[c].to_numpy() for c in names]) for x in (left, right))
+        out, across = np.zeros_like(a), np.ascontiguousarray(b.T)
+        for s in range(0, len(a), TILE[0]):
+            for u in range(0, len(b), TILE[1]):
+                out[s : s + TILE[0]] += (a[s : s + TILE[0]] @ across[:, u : u + TILE[1]]) @ b[u : u + TILE[1]]
+        lost = np.any([x.is_null().to_numpy() for x in left.select(names).columns], axis=0) | (len(b) == 0)
+        return pa.table({"id": left["id"]} | {c: pa.array(out[:, i], mask=lost) for i, c in enumerate(names)})
+
+    schema = ", ".join(f"{c} {kind}" for c, kind in g.select("id", *names).dtypes)
+    return mm.summed(dealt(g, own(n), every(m)).cogroup(dealt(f, every(n), own(m))).applyInArrow(sums, schema))
 
 
 def convex_gram_first(x: DataFrame, w: DataFrame) -> DataFrame:

@@ -104,6 +104,20 @@ def test_schemes_agree(small):
     assert cells == {(i, c): want[n, c] for n, i in enumerate((0, 1, 2)) for c in range(2)}
 
 
+@pytest.mark.parametrize("m", [30, 0])
+def test_left_first_denominator_forms_cells_in_blocks(spark, monkeypatch, m):
+    monkeypatch.setattr(baselines, "SIDE", 7, raising=False)
+    monkeypatch.setattr(baselines, "TILE", (2, 3), raising=False)
+    o, none = models.Frames(3), spark.createDataFrame([(None,)], "id bigint")
+    f, g = o.start("F", spark.range(m).union(none)), o.start("G", spark.range(20).union(none))
+    got = baselines.denominator_left_first(f, g)
+    plan = got._jdf.queryExecution().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan  # no row for each cell
+    left, right = (np.array([[models.start_cell(name, i, c) for c in range(3)] for i in range(n)]).reshape(n, 3) for name, n in (("G", 20), ("F", m)))
+    want = ((left @ right.T) @ right).tolist() if m else [[None] * 3] * 20
+    assert sorted(got.collect(), key=lambda r: (r.id is None, r.id)) == [(i, *v) for i, v in enumerate(want)] + [(None,) * 4]
+
+
 def test_an_exact_product_is_a_fixed_point(spark):
     o = models.Frames(2)
     f, g = o.start("F", spark.range(4)), o.start("G", spark.range(3))
